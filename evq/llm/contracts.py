@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evq.llm import bpe_codec, exact_dedup, simhash_dedup, token_counts
+from evq.llm import bpe_codec, exact_dedup, license_scan, simhash_dedup, token_counts, toxicity
+from evq.llm.shared import fold
 
 
 def vocabulary(name: str) -> str:
@@ -27,6 +28,16 @@ def op4_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_codec.round_trips(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, held = table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 3) == 1
+    model = toxicity.trained(docs, table(spark, sf_dir, "labels").where(~held))
+    return toxicity.scored(docs.select("doc_id", "text"), model).select("doc_id", held.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan.summary(license_scan.scanned(table(spark, sf_dir, "documents")))
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.counted(table(spark, sf_dir, "documents"), vocabulary("piece_bpe_32k.model"))
 
@@ -46,5 +57,5 @@ WITH hashed AS (
 SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, text_sha256 FROM ranked
 """
 
-QUERIES = {f.__name__: f for f in (op3_simhash_near_dedup, op4_bpe_codec, op8_token_counts, op9_exact_dedup)}
+QUERIES = {f.__name__: f for f in (op3_simhash_near_dedup, op4_bpe_codec, op6_toxicity, op7_license_scan, op8_token_counts, op9_exact_dedup)}
 ORACLES = {"op9_exact_dedup": OP9_SQL}
