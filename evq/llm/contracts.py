@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evq.llm import bpe_codec, exact_dedup, license_scan, simhash_dedup, token_counts, toxicity
+from evq.llm import bpe_codec, decontamination, exact_dedup, license_scan, quality_rules, simhash_dedup, token_counts, toxicity
 from evq.llm.shared import fold
 
 
@@ -19,6 +19,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontamination.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, held = table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 5) == 0
+    model = quality_rules.trained(docs, table(spark, sf_dir, "labels").where(~held))
+    return quality_rules.scored(docs, model).select("doc_id", held.alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
 def op3_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash_dedup.groups(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
@@ -57,5 +67,5 @@ WITH hashed AS (
 SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, text_sha256 FROM ranked
 """
 
-QUERIES = {f.__name__: f for f in (op3_simhash_near_dedup, op4_bpe_codec, op6_toxicity, op7_license_scan, op8_token_counts, op9_exact_dedup)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_quality_rules, op3_simhash_near_dedup, op4_bpe_codec, op6_toxicity, op7_license_scan, op8_token_counts, op9_exact_dedup)}
 ORACLES = {"op9_exact_dedup": OP9_SQL}
