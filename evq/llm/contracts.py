@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evq.llm import bpe_codec, decontamination, exact_dedup, license_scan, quality_rules, simhash_dedup, token_counts, toxicity
+from evq.llm import bpe_codec, decontamination, exact_dedup, license_scan, quality_rules, simhash_dedup, suffix_tree_lm, token_counts, toxicity
 from evq.llm.shared import fold
 
 
@@ -57,6 +57,12 @@ def op9_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("digest")).alias("text_sha256"))
 
 
+def op10_suffix_tree_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, held = table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 7) == 2
+    found = suffix_tree_lm.scored(docs.select("doc_id", "text"), ~held)
+    return found.select("doc_id", held.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 OP9_SQL = r"""
 WITH hashed AS (
   SELECT doc_id, length(coalesce(text, '')) AS points, sha256(regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]', '', 'g')) AS text_sha256
@@ -67,5 +73,5 @@ WITH hashed AS (
 SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, text_sha256 FROM ranked
 """
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_quality_rules, op3_simhash_near_dedup, op4_bpe_codec, op6_toxicity, op7_license_scan, op8_token_counts, op9_exact_dedup)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_quality_rules, op3_simhash_near_dedup, op4_bpe_codec, op6_toxicity, op7_license_scan, op8_token_counts, op9_exact_dedup, op10_suffix_tree_lm)}
 ORACLES = {"op9_exact_dedup": OP9_SQL}
