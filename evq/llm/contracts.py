@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evq.llm import bpe_codec, decontamination, exact_dedup, license_scan, quality_rules, simhash_dedup, suffix_tree_lm, token_counts, toxicity
+from evq.llm import bpe_codec, decontamination, exact_dedup, license_scan, line_dedup, quality_rules, simhash_dedup, suffix_tree_lm, token_counts, toxicity
 from evq.llm.shared import fold
 
 
@@ -38,6 +38,10 @@ def op4_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_codec.round_trips(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
 
 
+def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.summary(line_dedup.classes(table(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, held = table(spark, sf_dir, "documents"), fold(F.col("doc_id"), 3) == 1
     model = toxicity.trained(docs, table(spark, sf_dir, "labels").where(~held))
@@ -73,5 +77,5 @@ WITH hashed AS (
 SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, text_sha256 FROM ranked
 """
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op2_quality_rules, op3_simhash_near_dedup, op4_bpe_codec, op6_toxicity, op7_license_scan, op8_token_counts, op9_exact_dedup, op10_suffix_tree_lm)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_quality_rules, op3_simhash_near_dedup, op4_bpe_codec, op5_line_dedup, op6_toxicity, op7_license_scan, op8_token_counts, op9_exact_dedup, op10_suffix_tree_lm)}
 ORACLES = {"op9_exact_dedup": OP9_SQL}

@@ -16,7 +16,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evq.llm.shared import looked_up, written
+from evq.llm.shared import looked_up, numbered, written
 
 WHITE_SPACE = r"[\x20\x09-\x0D]+"
 
@@ -24,8 +24,8 @@ WHITE_SPACE = r"[\x20\x09-\x0D]+"
 def digests(docs: DataFrame) -> DataFrame:
     """(row, doc_id, points, digest): what deduplication needs of each row."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    return docs.select(
-        F.monotonically_increasing_id().alias("row"), "doc_id", F.length(text).alias("points"),
+    return numbered(docs).select(
+        F.col("evq_row").alias("row"), "doc_id", F.length(text).alias("points"),
         F.unhex(F.sha2(F.regexp_replace(text, WHITE_SPACE, ""), 256)).alias("digest"))
 
 
@@ -42,7 +42,7 @@ class DigestIndex:
     def attach(self) -> None:
         """Makes an index written by an earlier session known to this one."""
         self.spark.sql(
-            f"CREATE TABLE IF NOT EXISTS {self.name} (digest BINARY, keep_row BIGINT, keep_id BIGINT, group_size BIGINT, batch STRING) "
+            f"CREATE TABLE IF NOT EXISTS {self.name} (digest BINARY, keep_row STRUCT<f: BIGINT, i: BIGINT>, keep_id BIGINT, group_size BIGINT, batch STRING) "
             f"USING parquet CLUSTERED BY (digest) SORTED BY (digest) INTO {self.buckets} BUCKETS LOCATION '{self.path}'")
 
     def table(self) -> DataFrame:
@@ -76,7 +76,8 @@ def deduplicate(docs: DataFrame, index: DigestIndex | None = None) -> DataFrame:
 
 
 def keepers(docs: DataFrame, index: DigestIndex | None = None) -> DataFrame:
-    """The rows of ``docs`` that stay, all columns as they are. ``docs`` must be a table: its rows are numbered twice."""
-    decided = deduplicate(docs, index)
+    """The rows of ``docs`` that stay, all columns as they are."""
+    docs = numbered(docs)
+    decided = deduplicate(docs.drop("evq_row"), index)
     gone = decided.where(~F.col("kept")).select(F.col("row").alias("evq_row"))
-    return docs.withColumn("evq_row", F.monotonically_increasing_id()).join(gone, "evq_row", "left_anti").drop("evq_row")
+    return docs.join(gone, "evq_row", "left_anti").drop("evq_row")

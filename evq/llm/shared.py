@@ -11,6 +11,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -63,6 +64,18 @@ def written_at(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     return spark.read.schema(df.schema).parquet(path), path
 
 
+def numbered(docs: DataFrame) -> DataFrame:
+    """``docs`` with a column evq_row that names each row of its files: the same however often and by whom it is read.
+
+    What does not come from Parquet files is written first. Ids made while reading would change with the number of cores.
+    """
+    place = F.struct(F.xxhash64(F.col("_metadata.file_path")).alias("f"), F.col("_metadata.row_index").alias("i")).alias("evq_row")
+    try:
+        return docs.select("*", place)
+    except AnalysisException:
+        return written(docs, "numbered").select("*", place)
+
+
 # --- folds ----------------------------------------------------------------------------------------------------------
 
 def fold(doc_id: Column, folds: int) -> Column:
@@ -70,11 +83,6 @@ def fold(doc_id: Column, folds: int) -> Column:
     return F.crc32(doc_id.cast("string").cast("binary")) % F.lit(folds)
 
 
-def document(df: DataFrame, *names: str) -> DataFrame:
-    """Only the columns an operator reads; whatever else the input carries cannot clash with ours."""
-    return df.select(*names)
-
-
 # --- texts as flat arrays -------------------------------------------------------------------------------------------
 
 def flat(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
@@ -175,10 +183,6 @@ def hash_of(words: list[bytes]) -> np.ndarray:
     return span_hashes(np.frombuffer(b"".join(words), np.uint8), ends - np.array([len(w) for w in words]), ends)
 
 
-def rows(**columns) -> pa.RecordBatch:
-    return pa.RecordBatch.from_pydict(columns)
-
-
 def looked_up(rows_: DataFrame, table: DataFrame, key: list[str], weight: str) -> DataFrame:
     """Inner join of ``rows_`` with ``table``, which has one row a key and, in ``weight``, how many of the rows carry it.
 

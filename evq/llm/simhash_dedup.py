@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from evq.llm.graph import components
-from evq.llm.shared import importable, looked_up, written
+from evq.llm.shared import importable, looked_up, numbered, written
 
 RADIUS = 3
 _FIELDS = 0x5555555555555555
@@ -77,8 +77,8 @@ def fingerprints(docs: DataFrame, size: int = 3) -> DataFrame:
             fp = np.concatenate(done).view(np.int64) if done else np.zeros(0, np.int64)
             yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("doc_id"), pa.array(fp)], names=["row", "doc_id", "fp"])
 
-    plain = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return plain.mapInArrow(of, "row long, doc_id long, fp long")
+    plain = numbered(docs).select(F.col("evq_row").alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return plain.mapInArrow(of, "row struct<f:long,i:long>, doc_id long, fp long")
 
 
 def embedding(fp: Column) -> Column:
@@ -124,8 +124,9 @@ def groups(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
 
 
 def keepers(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
-    """One row of each group of ``docs`` (a table: its rows are numbered twice), the one with the smallest doc_id (null last), all columns as they are."""
-    grouped = groups(docs, size, radius)
+    """One row of each group of ``docs``, the one with the smallest doc_id (null last), all columns as they are."""
+    docs = numbered(docs)
+    grouped = groups(docs.drop("evq_row"), size, radius)
     best = F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "row"))
     kept = grouped.groupBy("first_row").agg(best.alias("k")).select(F.col("k.row").alias("evq_row"))
-    return docs.withColumn("evq_row", F.monotonically_increasing_id()).join(kept, "evq_row", "left_semi").drop("evq_row")
+    return docs.join(kept, "evq_row", "left_semi").drop("evq_row")
