@@ -89,5 +89,5 @@ def enumerate_matches(db: StreamDB, q: Query) -> DataFrame:
 
 def time_window(df: DataFrame, key: str, ts: str) -> DataFrame:
     """One row: the longest time that a stream spans, in microseconds."""
-    spans = df.groupBy(key).agg((F.unix_micros(F.max(ts)) - F.unix_micros(F.min(ts))).alias("span"))
+    spans = df.groupBy(key).agg(F.expr(f"timestampdiff(MICROSECOND, min({ts}), max({ts}))").alias("span"))
     return spans.agg(F.max("span").alias("window_us"))
