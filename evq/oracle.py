@@ -124,8 +124,8 @@ def two_terms_of(ctes: str, attributes: Sequence[str], emit: str = "descriptive"
     n = range(len(attributes))
     options = [f"""CROSS JOIN LATERAL (SELECT unnest(list_filter([{{'l': '_', 'r': '_'}},
       CASE WHEN x.k{i} THEN {{'l': x.q{i}, 'r': '_'}} END, CASE WHEN y.k{i} THEN {{'l': '_', 'r': y.q{i}}} END,
-      CASE WHEN x.k{i} AND y.k{i} THEN {{'l': x.q{i}, 'r': y.q{i}}} END, CASE WHEN x.{a} = y.{a} THEN {{'l': ' v', 'r': ' v'}} END], e -> e IS NOT NULL)) AS o{i}) AS u{i}""" for i, a in enumerate(attributes)]
-    single = [f"CROSS JOIN LATERAL (SELECT unnest(list_filter(['_', CASE WHEN x.k{i} THEN x.q{i} END], e -> e IS NOT NULL)) AS o{i}) AS u{i}" for i in n]
+      CASE WHEN x.k{i} AND y.k{i} THEN {{'l': x.q{i}, 'r': y.q{i}}} END, CASE WHEN x.{a} = y.{a} THEN {{'l': ' v', 'r': ' v'}} END], lambda e: e IS NOT NULL)) AS o{i}) AS u{i}""" for i, a in enumerate(attributes)]
+    single = [f"CROSS JOIN LATERAL (SELECT unnest(list_filter(['_', CASE WHEN x.k{i} THEN x.q{i} END], lambda e: e IS NOT NULL)) AS o{i}) AS u{i}" for i in n]
     filled = lambda s: "(" + " OR ".join(f"{s}{i} <> '_'" for i in n) + ")"
     columns = ", ".join(f"l{i}, r{i}" for i in n)
     number = lambda i: " + ".join(["0", *(f"(l{k} = ' v')::INT" for k in range(i))])
