@@ -5,18 +5,21 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from evq.llm.shared import remove, written_at
+from evq.llm.shared import looked_up, remove, written, written_at
 
 
 def _towards_least(links: DataFrame, strict: bool) -> DataFrame:
-    """Each node's neighbours get a link to the least node around it: the larger ones (strict) or the smaller ones."""
+    """Each node's neighbours get a link to the least node around it: the larger ones (strict) or the smaller ones.
+
+    A node with a large share of all links gets its least node by broadcast, so its links stay where they are.
+    """
     if strict:
         near = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = near.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("low"))
-        return near.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("low").alias("b"))
+        least = written(near.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("low"), F.count("*").alias("n")), "least")
+        return looked_up(near.where("b > a"), least, ["a"], "n").select(F.col("b").alias("a"), F.col("low").alias("b"))
     near = links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
-    least = near.groupBy("a").agg(F.min("b").alias("low"))
-    return (near.join(least, "a").select(F.col("b").alias("a"), F.col("low").alias("b"))
+    least = written(near.groupBy("a").agg(F.min("b").alias("low"), F.count("*").alias("n")), "least")
+    return (looked_up(near, least, ["a"], "n").select(F.col("b").alias("a"), F.col("low").alias("b"))
             .unionByName(least.select("a", F.col("low").alias("b"))))
 
 
@@ -33,7 +36,7 @@ def components(links: DataFrame) -> DataFrame:
         if mark == seen or not mark[0]:
             break
         seen = mark
-        step = _towards_least(_towards_least(now, strict=True), strict=False).where("a <> b").distinct()
+        step = _towards_least(written(_towards_least(now, strict=True), "large_star"), strict=False).where("a <> b").distinct()
         (now, fresh), old = written_at(step, "links"), path
         remove(spark, old)
         path = fresh

@@ -117,9 +117,9 @@ def groups(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
     found = written(fingerprints(docs, size), "fingerprints")
     distinct = written(found.groupBy("fp").agg(F.min("doc_id").alias("low"), F.min("row").alias("low_row"), F.count("*").alias("copies")), "distinct")
     part = components(links(distinct.select("fp"), radius))
-    linked = distinct.join(part, distinct.fp == part.node, "left").withColumn("root", F.coalesce("root", "fp")).drop("node")
-    whole = linked.groupBy("root").agg(F.min("low").alias("component_id"), F.min("low_row").alias("first_row"))
-    named = written(linked.join(whole, "root").select("fp", "component_id", "first_row", "copies"), "named")
+    linked = written(distinct.join(part, distinct.fp == part.node, "left").withColumn("root", F.coalesce("root", "fp")).drop("node"), "linked")
+    whole = written(linked.groupBy("root").agg(F.min("low").alias("component_id"), F.min("low_row").alias("first_row"), F.count("*").alias("n")), "whole")
+    named = written(looked_up(linked, whole, ["root"], "n").select("fp", "component_id", "first_row", "copies"), "named")
     return looked_up(found, named, ["fp"], "copies")
 
 
