@@ -55,7 +55,7 @@ def has_constants(q: Query) -> bool:
 
 
 def prior(db: StreamDB, mode: str = "extended", max_terms: int | None = None, parallel: str = "auto", candidates: int | None = None, seconds: float | None = None) -> tuple[list[Query], Engine, bool]:
-    """The strictest queries by enumerating the shortest stream's readings and testing each from scratch.
+    """The strictest queries by enumerating the shortest stream's readings, with all of its values, and testing each from scratch.
 
     extended covers the whole query model. lossy (and default, the same restriction) has no term without a constant: it
     misses queries, and keeps some to which stricter ones exist outside its reach.
@@ -66,12 +66,15 @@ def prior(db: StreamDB, mode: str = "extended", max_terms: int | None = None, pa
     if not engine.n_streams:
         return [], engine, True
     room = engine.problem.max_terms
+    first = db.df.where(F.col("stream_id") == F.lit(engine.first_id)).orderBy("pos").collect()  # one stream
+    events = [tuple(r[a] for a in db.attributes) for r in first]
+    values = [sorted({e[j] for e in events if e[j] is not None}) for j in range(len(db.attributes))]
     seen: set[Query] = set()
     complete = True
     good: list[Query] = []
     try:
         batch: list[Query] = []
-        for q in readings(engine.problem.streams[0], engine.problem.alphabet, room):
+        for q in readings(events, values, room):
             q = canonical(q)
             if q not in seen and (mode == "extended" or has_constants(q)):
                 seen.add(q)

@@ -67,13 +67,13 @@ class Engine:
         importable(self.spark)
         found = alphabet(db).collect()  # no longer than the shortest stream
         values = [sorted(r["value"] for r in found if r["attr"] == a) for a in self.attributes]
-        small = compacted(db)
+        small = compacted(db, dict(zip(self.attributes, values, strict=True)))
         packed = small.df.groupBy("stream_id").agg(F.sort_array(F.collect_list(F.struct("pos", *self.attributes))).alias("events"))
         every = db.df.select("stream_id").distinct()  # a stream may have lost all its events
         self.packed = stored(every.join(packed, "stream_id", "left").withColumn("events", F.coalesce("events", F.array().cast(packed.schema["events"].dataType))).withColumn("n", F.size("events")), "packed")
         size = self.packed.agg(F.count("*").alias("d"), F.sum("n").alias("n"), F.min("n").alias("low")).first()
         self.n_streams = size["d"]
-        pairs = cells(small).groupBy("stream_id", "attr", "value").agg(F.floor(F.count("*") / 2).alias("p")).groupBy("stream_id", "attr").agg(F.sum("p").alias("p"))
+        pairs = cells(db.with_df(self.packed.select("stream_id", F.inline("events")))).groupBy("stream_id", "attr", "value").agg(F.floor(F.count("*") / 2).alias("p")).groupBy("stream_id", "attr").agg(F.sum("p").alias("p"))
         most = {r["attr"]: r["p"] if r["d"] == self.n_streams else 0 for r in pairs.groupBy("attr").agg(F.min("p").alias("p"), F.count("*").alias("d")).collect()}
         cap = min(size["low"] or 0, max_terms) if max_terms else size["low"] or 0
         pilots = self.packed.orderBy("n", "stream_id").limit(PILOTS)
@@ -83,7 +83,8 @@ class Engine:
         if parallel == "search" and not fits:
             raise ValueError(f"over {SENT_CELLS} cells are too many to send to every task; use parallel='data'")
         self.parallel = parallel
-        rows = (self.packed.orderBy("n", "stream_id") if parallel in ("search", "driver") else pilots).select("events").collect()
+        rows = (self.packed.orderBy("n", "stream_id") if parallel in ("search", "driver") else pilots).select("stream_id", "events").collect()
+        self.first_id = rows[0]["stream_id"] if rows else None
         streams = [[tuple(e[a] for a in self.attributes) for e in r["events"]] for r in rows]
         self.problem = Problem(streams, values, [int(most.get(a, 0)) for a in self.attributes], cap, remember)
         self.pilot = Problem(streams[:PILOTS], values, self.problem.max_vars, cap, remember)

@@ -31,8 +31,7 @@ def format(q: Query) -> str:  # noqa: A001
 
 
 def parse(text: str) -> Query:
-    terms: list[Term] = []
-    now: list[Slot] | None = None
+    tokens = []
     place = 0
     while place < len(text):
         m = _TOKEN.match(text, place)
@@ -40,17 +39,24 @@ def parse(text: str) -> Query:
             raise ValueError(f"not a query: {text!r} at {place}")
         place = m.end()
         quoted, plain, mark = m.groups()
-        if mark == "(" and now is None:
+        tokens.append((mark, None) if mark else ("slot", quoted.replace("''", "'") if quoted is not None else None if plain == "_" else int(plain[1:]) if re.fullmatch(r"x\d+", plain) else plain))
+    follows = {"": "(", "(": "slot", "slot": ",)", ",": "slot", ")": ";", ";": "("}
+    terms: list[Term] = []
+    now: list[Slot] = []
+    last = ""
+    for mark, slot in tokens:
+        allowed = follows[last]
+        if mark != allowed and (allowed == "slot" or mark not in allowed):
+            raise ValueError(f"not a query: {text!r}, {mark} after {last or 'the start'}")
+        if mark == "(":
             now = []
-        elif mark == ")" and now is not None:
+        elif mark == "slot":
+            now.append(slot)
+        elif mark == ")":
             terms.append(tuple(now))
-            now = None
-        elif mark is None and now is not None:
-            now.append(quoted.replace("''", "'") if quoted is not None else None if plain == "_" else int(plain[1:]) if re.fullmatch(r"x\d+", plain) else plain)
-        elif not (mark == "," and now or mark == ";" and now is None and terms):
-            raise ValueError(f"not a query: {text!r} at {place}")
-    if now is not None:
-        raise ValueError(f"not a query: {text!r}")
+        last = mark
+    if last not in ("", ")"):
+        raise ValueError(f"not a query: {text!r} ends early")
     return tuple(terms)
 
 

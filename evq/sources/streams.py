@@ -130,13 +130,17 @@ def alphabet(db: StreamDB) -> DataFrame:
     return per_stream.groupBy("attr", "value").agg(F.count("*").alias("d"), F.sum("cells").alias("cells")).where(F.col("d") == first["d"]).select("attr", "value", "cells")
 
 
-def compacted(db: StreamDB, supported: DataFrame | None = None) -> StreamDB:
-    """Without the cells that no supported query can use (neither supported nor repeated in their stream) and the events left without one; positions stay."""
-    supported = alphabet(db) if supported is None else supported
-    wide = db.df
+def compacted(db: StreamDB, supported: dict[str, list[str]] | None = None) -> StreamDB:
+    """Without the cells that no supported query can use (neither supported nor repeated in their stream) and the events left without one; positions stay.
+
+    One shuffle by stream serves the counts of all attributes, and whatever is grouped by stream afterwards.
+    """
+    if supported is None:
+        supported = {a: [] for a in db.attributes}
+        for r in alphabet(db).collect():  # no longer than the shortest stream
+            supported[r["attr"]].append(r["value"])
+    wide = db.df.repartition("stream_id")
     for a in db.attributes:
-        good = supported.where(F.col("attr") == a).select(F.col("value").alias("evq_v"), F.lit(True).alias("evq_s"))  # no longer than a stream
         again = F.count("*").over(Window.partitionBy("stream_id", a)) > 1
-        wide = wide.withColumn("evq_again", again).join(F.broadcast(good), F.col(a) == F.col("evq_v"), "left")
-        wide = wide.withColumn(a, F.when(F.col("evq_again") | F.col("evq_s"), F.col(a))).drop("evq_again", "evq_v", "evq_s")
-    return db.with_df(wide.where(F.coalesce(*db.attributes).isNotNull()))
+        wide = wide.withColumn("evq_again", again).withColumn(a, F.when(F.col("evq_again") | F.col(a).isin(supported[a]), F.col(a)) if supported[a] else F.when(F.col("evq_again"), F.col(a)))
+    return db.with_df(wide.drop("evq_again").where(F.coalesce(*db.attributes).isNotNull()))

@@ -23,8 +23,9 @@ class Stream:
             for j, v in enumerate(e):
                 if v is not None:
                     self.at[j, v].append(k)
-        n = len(self.events[0]) if self.events else 0
-        self.counts = [Counter({v: len(w) for (i, v), w in self.at.items() if i == j}) for j in range(n)]
+        self.counts: dict[int, Counter] = defaultdict(Counter)
+        for (j, v), where in self.at.items():
+            self.counts[j][v] = len(where)
         self._ends: dict[tuple, int | None] = {}
         self._bindings: dict[Query, list[tuple]] = {}
         self.tested = 0
