@@ -143,14 +143,14 @@ def _down(engine: Engine, strategy: str, construction: str, only: list[int], mer
 
 
 def discover(db: StreamDB, direction: str = "up", strategy: str = "dfs", construction: str = "unified", attributes: str = "joint", *, max_terms: int | None = None,
-             parallel: str = "auto", remember: bool = True, merge: str = "stepwise", candidates: int | None = None, seconds: float | None = None) -> Discovery:
-    """``max_terms`` bounds the answer to shorter queries; ``candidates`` and ``seconds`` stop a run, which is then not complete.
+             parallel: str = "auto", remember: bool = True, merge: str = "stepwise", candidates: int | None = None, seconds: float | None = None, var_bound: str = "repeats", engine: Engine | None = None) -> Discovery:
+    """``engine``: one made for this database before, whose options then count. ``var_bound``: variables of an attribute are bounded by what repeats in every stream, or only by half the shortest length. ``max_terms`` bounds the answer to shorter queries; ``candidates`` and ``seconds`` stop a run, which is then not complete.
 
     parallel: search sends the database (checked to be small) to tasks that share the candidates; data sends candidates to the
     packed streams wherever they are; driver needs no job at all; auto picks one of the first two by size.
     """
     began = time.monotonic()
-    engine = Engine(db, max_terms, parallel if direction == "up" or parallel != "auto" else "search", remember, candidates, seconds)
+    engine = engine or Engine(db, max_terms, parallel if direction == "up" or parallel != "auto" else "search", remember, candidates, seconds, var_bound)
     every = list(range(len(db.attributes)))
     found: set[Query] = {()}
     leaves: set[Query] = {()}
@@ -176,7 +176,7 @@ def discover(db: StreamDB, direction: str = "up", strategy: str = "dfs", constru
             leaves = _leaves(engine, found)
     except OverBudget:
         complete = False
-    counters = {"candidates": engine.tested, "past_pilots": engine.past_pilots, "jobs": engine.jobs, "streams": engine.n_streams, "supported": len(found - {()})}
+    counters = {"candidates": engine.tested, "past_pilots": engine.past_pilots, "jobs": engine.jobs, "bindings": sum(x.tested for x in [*engine.pilot.built, *engine.problem.built]), "streams": engine.n_streams, "supported": len(found - {()})}
     if not engine.n_streams:
         found = leaves = set()
     return Discovery(found, leaves, complete, counters, time.monotonic() - began)

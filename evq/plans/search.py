@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import copy
 import time
 from collections.abc import Iterator, Sequence
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -61,7 +62,9 @@ class OverBudget(Exception):
 class Engine:
     """Tells which candidates all streams support; counts them; stops at the budget."""
 
-    def __init__(self, db: StreamDB, max_terms: int | None, parallel: str = "auto", remember: bool = True, candidates: int | None = None, seconds: float | None = None):
+    def __init__(self, db: StreamDB, max_terms: int | None, parallel: str = "auto", remember: bool = True, candidates: int | None = None, seconds: float | None = None, var_bound: str = "repeats"):
+        if var_bound not in ("repeats", "length"):
+            raise ValueError("var_bound is repeats or length")
         self.spark: SparkSession = db.spark
         self.attributes = list(db.attributes)
         importable(self.spark)
@@ -76,6 +79,9 @@ class Engine:
         pairs = cells(db.with_df(self.packed.select("stream_id", F.inline("events")))).groupBy("stream_id", "attr", "value").agg(F.floor(F.count("*") / 2).alias("p")).groupBy("stream_id", "attr").agg(F.sum("p").alias("p"))
         most = {r["attr"]: r["p"] if r["d"] == self.n_streams else 0 for r in pairs.groupBy("attr").agg(F.min("p").alias("p"), F.count("*").alias("d")).collect()}
         cap = min(size["low"] or 0, max_terms) if max_terms else size["low"] or 0
+        if var_bound == "length":  # half of the shortest stream's events, whatever repeats in it
+            shortest = db.df.groupBy("stream_id").agg(F.count("*").alias("n")).agg(F.min("n")).first()[0] or 0
+            most, cap = {a: shortest // 2 for a in self.attributes}, min(shortest, max_terms) if max_terms else shortest
         pilots = self.packed.orderBy("n", "stream_id").limit(PILOTS)
         fits = (size["n"] or 0) * len(self.attributes) <= SENT_CELLS
         if parallel == "auto":
@@ -93,6 +99,13 @@ class Engine:
         self.most, self.until = candidates, None if seconds is None else time.monotonic() + seconds
         self.slots = max(2, self.spark.sparkContext.defaultParallelism)
 
+    def again(self) -> Engine:
+        """The same database and limits with nothing remembered and all counters at zero."""
+        other = copy.copy(self)
+        other.problem, other.pilot = (replace(p, _built=[]) for p in (self.problem, self.pilot))
+        other.tested = other.past_pilots = other.jobs = 0
+        return other
+
     def _spend(self, n: int) -> None:
         self.tested += n
         if self.most is not None and self.tested > self.most or self.until is not None and time.monotonic() > self.until:

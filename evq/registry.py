@@ -9,8 +9,8 @@ from pyspark.sql import functions as F
 
 from evq import oracle
 from evq import query as Q
-from evq.operators import abstract, match, metrics, profile
-from evq.plans import baseline, discover
+from evq.operators import abstract, match, metrics, profile, relational
+from evq.plans import baseline, discover, experiments
 from evq.sources import synth
 from evq.sources.streams import StreamDB, alphabet, compacted, from_literals
 from evq.sources.workloads import DATABASES, micros, table
@@ -173,19 +173,12 @@ for _d, _l in ((2, 20), (1000, 20), (2, 900)):
         f"SELECT CAST({_d} AS BIGINT) AS n_streams, CAST({_l} AS BIGINT) AS min_len, CAST(3 AS BIGINT) AS n_attrs, CAST(2 AS BIGINT) AS n_supported, CAST(5 AS BIGINT) AS rho_s, CAST(5 AS BIGINT) AS rho_r")
 
 
-def _sensitivity(s: SparkSession, _: str) -> DataFrame:
-    """Candidates that each main variant tests as one property grows."""
-    rows = []
-    for scenario, sizes in (("e1", (1, 3, 5)), ("e2", (1, 6, 11)), ("e3", (9, 12, 15)), ("e4", (2, 3, 4))):
-        for k in sizes:
-            db = synth.SCENARIOS[scenario][0](s, k)
-            for v, (strategy, construction, attributes) in discover.VARIANTS.items():
-                found = discover.discover(db, "up", strategy, construction, attributes, max_terms=3, parallel="driver", candidates=300_000)
-                rows.append((scenario, k, v, found.counters["candidates"], found.counters["supported"], found.complete))
-    return s.createDataFrame(rows, "scenario string, size int, variant string, candidates long, supported long, complete boolean")
-
-
-add("sensitivity", _sensitivity)
+add("exp_state_of_the_art", lambda s, d: experiments.state_of_the_art(s, d, names=("f1", "g1")))
+add("exp_scalability", lambda s, _: experiments.scalability(s, (2, 100, 1000), (20, 200)))
+add("exp_sensitivity", lambda s, _: experiments.sensitivity(s))
+add("exp_selection", lambda s, d: experiments.selection(s, d, ("f1", "f3", "g1")))
+add("exp_exclusion", lambda s, d: experiments.exclusion(s, d))
+add("exp_clustering", lambda s, d: experiments.clustering(s, d))
 
 
 def _altered(s: SparkSession, d: str) -> DataFrame:
@@ -200,6 +193,45 @@ def _altered(s: SparkSession, d: str) -> DataFrame:
 add("altered_g1", _altered)
 
 
+# --- joins and summaries --------------------------------------------------------------------------------------------
+def _micros_events(s: SparkSession, d: str) -> DataFrame:
+    return table(s, d, "events").select("user_id", "event_id", micros("ts").alias("us"), "event_type", "value")
+
+
+def _as_of(s: SparkSession, d: str) -> DataFrame:
+    e = _micros_events(s, d)
+    return relational.as_of(e.where("event_type = 'error'").select("user_id", "event_id", "us"), e.where("event_type = 'purchase'").select("user_id", "us", F.col("event_id").alias("purchase_id")), "user_id", "us", ["purchase_id"]).withColumn("purchase_id", F.coalesce("purchase_id", F.lit(-1)))
+
+
+add("join_as_of", _as_of, """SELECT e.user_id, e.event_id, epoch_us(e.ts) AS us, coalesce((SELECT p.event_id FROM events p WHERE p.event_type = 'purchase' AND p.user_id = e.user_id AND p.ts <= e.ts ORDER BY p.ts DESC LIMIT 1), -1) AS purchase_id
+FROM events e WHERE e.event_type = 'error'""")
+
+
+def _interval(s: SparkSession, d: str) -> DataFrame:
+    e = _micros_events(s, d)
+    pairs = relational.within_before(e.where("event_type = 'purchase'").select("user_id", "event_id", "us"), e.where("event_type = 'click'"), "user_id", "us", 86_400_000_000)
+    return pairs.groupBy("event_id").agg(F.count("*").alias("clicks"))
+
+
+add("join_interval", _interval, """SELECT p.event_id, count(*) AS clicks FROM events p JOIN events c ON c.user_id = p.user_id AND c.event_type = 'click' AND epoch_us(c.ts) BETWEEN epoch_us(p.ts) - 86400000000 AND epoch_us(p.ts)
+WHERE p.event_type = 'purchase' GROUP BY p.event_id""")
+_F1_CELLS = f"WITH {oracle.DATABASES['f1'][0]}, {oracle._cells(oracle.DATABASES['f1'][1])}"
+add("rollup_values_f1", lambda s, d: relational.profile_rollup(_stored("f1")(s, d)), f"{_F1_CELLS} SELECT attr, value, count(*) AS cells, count(DISTINCT stream_id) AS streams FROM cells GROUP BY ROLLUP (attr, value)")
+add("top_values_f1", lambda s, d: relational.top_per_attribute(_stored("f1")(s, d), 3), f"""{_F1_CELLS}, n AS (SELECT attr, value, count(*) AS cells FROM cells GROUP BY ALL)
+SELECT attr, place, value, cells FROM (SELECT *, row_number() OVER (PARTITION BY attr ORDER BY cells DESC, value) AS place FROM n) WHERE place <= 3""")
+
+
+def _compared(s: SparkSession, d: str) -> DataFrame:
+    db = _stored("docs")(s, d)
+    return relational.answers_compared(discover.run(db, "dfs_joint", max_terms=2), baseline.prior_frame(db, "lossy", max_terms=2))
+
+
+add("compare_answers_docs", _compared, f"""WITH a AS ({oracle.two_terms('docs')}), b AS ({oracle.two_terms('docs', language='lossy')})
+SELECT (SELECT count(*) FROM a WHERE query IN (SELECT query FROM b)) AS both, (SELECT count(*) FROM a WHERE query NOT IN (SELECT query FROM b)) AS only_first, (SELECT count(*) FROM b WHERE query NOT IN (SELECT query FROM a)) AS only_second""")
+add("json_values", lambda s, d: table(s, d, "events").groupBy(F.get_json_object("props", "$.k").alias("k")).agg(F.count("*").alias("n")), "SELECT json_extract_string(props, '$.k') AS k, count(*) AS n FROM events GROUP BY 1")
+
+
+# --- live queries and SQL -------------------------------------------------------------------------------------------
 def _live(s: SparkSession, d: str) -> DataFrame:
     from evq.streaming.live import evaluate_batch
 

@@ -266,3 +266,22 @@ def test_entry_points():
 
     names, oracles = entry.queries(), entry.oracle_sql()
     assert set(oracles) <= set(names) and len(registry.QUERIES) > 120
+
+
+def test_files_round_trip(spark, tmp_path):
+    from evq.sources import files
+
+    db = registry.example(spark)
+    for f in files.FORMATS:
+        files.save(db, str(tmp_path / f), f)
+        assert sorted(map(tuple, files.load(spark, str(tmp_path / f), db.attributes, f, "long").df.collect())) == sorted(map(tuple, db.df.collect()))
+    found = discover.discover(db, parallel="driver").queries()
+    for run in ("r1", "r1", "r2"):
+        files.save_answer(discover.frame(db, found, 3), str(tmp_path / "runs"), run)
+    assert texts(files.load_queries(spark, str(tmp_path / "runs"), "r1")) == texts(found) and spark.read.parquet(str(tmp_path / "runs")).count() == 2 * len(found)
+
+
+def test_bounds_on_variables_change_work_not_answers(spark):
+    db = synth.vary_attributes(spark, 3)
+    tight, loose = (discover.discover(db, max_terms=2, parallel="driver", var_bound=b) for b in ("repeats", "length"))
+    assert tight.queries() == loose.queries() and tight.counters["candidates"] < loose.counters["candidates"]
