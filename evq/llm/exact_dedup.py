@@ -11,6 +11,7 @@ stays. Null counts as empty; empty texts are one group. An empty batch gives no
 
 from __future__ import annotations
 
+import atexit
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -51,6 +52,12 @@ class DigestIndex:
     def drop(self) -> None:
         self.spark.sql(f"DROP TABLE IF EXISTS {self.name}")
 
+    def drop_at_exit(self) -> None:
+        try:
+            self.drop()
+        except Exception:  # noqa: BLE001  the session has ended before us
+            pass
+
     def add(self, batch: DataFrame, label: str) -> None:
         """Appends the digests of ``batch`` (as ``digests`` gives them) that are not known yet."""
         first = F.min(F.struct((-F.col("points")).alias("p"), F.col("doc_id").isNull().alias("n"), "doc_id", "row"))
@@ -70,7 +77,9 @@ class DigestIndex:
 def deduplicate(docs: DataFrame, index: DigestIndex | None = None) -> DataFrame:
     """(row, doc_id, points, digest, keep_row, keep_id, group_size, batch, kept) for every row of ``docs``; without an index, a new one."""
     batch, label = written(digests(docs), "digests"), uuid.uuid4().hex
-    index = index or DigestIndex(docs.sparkSession, f"evq_digests_{label}")
+    if index is None:
+        index = DigestIndex(docs.sparkSession, f"evq_digests_{label}")
+        atexit.register(index.drop_at_exit)
     index.add(batch, label)
     return index.decide(batch, label)
 
