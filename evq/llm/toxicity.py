@@ -25,7 +25,7 @@ from evq.llm.shared import importable, mixed, pieces, written
 #: Labelled rows of a class that training takes at most.
 SAMPLE = 5000
 #: n-grams that the model keeps.
-FEATURES = 6000
+FEATURES = 2000
 #: Lengths of the n-grams, in code points.
 ORDERS = (3, 4, 5)
 #: Texts of a class that must contain an n-gram for it to be kept.
