@@ -17,11 +17,22 @@ from evq.stream import Stream
 METHODS = ("arrow", "native", "sql")
 
 
+def event_rows(events: pa.ListArray, fields: Sequence[str]) -> Iterator[list[tuple]]:
+    """Tuples of the named fields for each packed stream, column by column instead of event by event."""
+    flat = events.flatten()
+    rows = list(zip(*(flat.field(flat.type.get_field_index(f)).to_pylist() for f in fields), strict=True))
+    at = 0
+    for n in events.value_lengths().to_pylist():
+        yield rows[at:at + (n or 0)]
+        at += n or 0
+
+
 def streams_of(batches: Iterator[pa.RecordBatch], attributes: Sequence[str], remember: bool = True) -> Iterator[tuple[object, Stream, list[int]]]:
     """(stream_id, stream, positions) of packed rows."""
     for batch in batches:
-        for key, events in zip(batch.column("stream_id").to_pylist(), batch.column("events").to_pylist(), strict=True):
-            yield key, Stream([tuple(e[a] for a in attributes) for e in events], remember), [e["pos"] for e in events]
+        packed = event_rows(batch.column("events"), ["pos", *attributes])
+        for key, rows in zip(batch.column("stream_id").to_pylist(), packed, strict=True):
+            yield key, Stream([r[1:] for r in rows], remember), [r[0] for r in rows]
 
 
 def supports(db: StreamDB, queries: Sequence[Query], method: str = "arrow", remember: bool = True) -> DataFrame:

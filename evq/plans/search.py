@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from evq import query as Q
 from evq.grow import children
+from evq.operators.match import event_rows
 from evq.query import Query
 from evq.scratch import importable, stored
 from evq.sources.streams import StreamDB, alphabet, cells, compacted, pack
@@ -137,8 +138,8 @@ class Engine:
         def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             fails = [0] * len(wave.value)
             for batch in batches:
-                for events in batch.column("events").to_pylist():
-                    stream = Stream([tuple(e[a] for a in attributes) for e in events], remember)
+                for events in event_rows(batch.column("events"), attributes):
+                    stream = Stream(events, remember)
                     for i, q in enumerate(wave.value):
                         fails[i] += not fails[i] and not stream.matches(q)
             bad = [i for i, f in enumerate(fails) if f]
