@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evq.llm import bpe_codec, decontamination, exact_dedup, simhash_dedup, toxicity
+from evq.llm import bpe_codec, decontamination, exact_dedup, similarity, toxicity
 from evq.llm.contracts import table, vocabulary
 from evq.llm.shared import fold, written
 
@@ -26,7 +26,7 @@ def exact_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return simhash_dedup.keepers(docs)
+    return similarity.keepers(docs)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

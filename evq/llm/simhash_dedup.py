@@ -15,7 +15,7 @@ Every row takes part, null and empty texts with fingerprint zero. No rows in, no
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -114,9 +114,13 @@ def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
 
 def groups(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
     """(row, doc_id, fp, component_id, first_row, copies): component_id is the smallest doc_id reachable over links."""
-    found = written(fingerprints(docs, size), "fingerprints")
+    return grouped(written(fingerprints(docs, size), "fingerprints"), lambda distinct: links(distinct, radius))
+
+
+def grouped(found: DataFrame, linked_by: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """The same for rows (row, doc_id, fp) by the links (a, b) that ``linked_by`` finds between distinct fp."""
     distinct = written(found.groupBy("fp").agg(F.min("doc_id").alias("low"), F.min("row").alias("low_row"), F.count("*").alias("copies")), "distinct")
-    part = components(links(distinct.select("fp"), radius))
+    part = components(linked_by(distinct.select("fp")))
     linked = written(distinct.join(part, distinct.fp == part.node, "left").withColumn("root", F.coalesce("root", "fp")).drop("node"), "linked")
     whole = written(linked.groupBy("root").agg(F.min("low").alias("component_id"), F.min("low_row").alias("first_row"), F.count("*").alias("n")), "whole")
     named = written(looked_up(linked, whole, ["root"], "n").select("fp", "component_id", "first_row", "copies"), "named")
@@ -126,7 +130,11 @@ def groups(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
 def keepers(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
     """One row of each group of ``docs``, the one with the smallest doc_id (null last), all columns as they are."""
     docs = numbered(docs)
-    grouped = groups(docs.drop("evq_row"), size, radius)
+    return kept_of(docs, groups(docs.drop("evq_row"), size, radius))
+
+
+def kept_of(docs: DataFrame, found: DataFrame) -> DataFrame:
+    """The rows of ``docs`` (with evq_row) that stay, given their groups."""
     best = F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "row"))
-    kept = grouped.groupBy("first_row").agg(best.alias("k")).select(F.col("k.row").alias("evq_row"))
+    kept = found.groupBy("first_row").agg(best.alias("k")).select(F.col("k.row").alias("evq_row"))
     return docs.join(kept, "evq_row", "left_semi").drop("evq_row")

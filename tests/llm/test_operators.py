@@ -12,7 +12,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from evq.llm import bpe, bpe_codec, contracts, decontamination, exact_dedup, graph, license_scan, line_dedup, quality_rules, simhash_dedup, suffix_tree_lm, token_counts, toxicity
+from evq.llm import bpe, bpe_codec, contracts, decontamination, exact_dedup, graph, license_scan, line_dedup, quality_rules, similarity, simhash_dedup, suffix_tree_lm, token_counts, toxicity
 from evq.llm.shared import flat, fold, hash_of, span_hashes, spans
 
 WORDS = "the of and to in is that was für être niño größe code data model learns pattern river stone light house tree night early green apple".split()
@@ -408,6 +408,45 @@ def test_tables_with_next_to_nothing(spark, rows):
     assert suffix_tree_lm.scored(docs, F.col("doc_id").isNotNull()).count() == n
 
 
+def brute_set(text):
+    words = (text or "").encode().lower().split()
+    return {tuple(words[k:k + 5]) for k in range(max(1, len(words) - 4))} if words else set()
+
+
+def test_near_dedup_stage_keeps_one_of_each_group_of_similar_texts(spark, odd_rows):
+    rng = random.Random(17)
+    words = [f"w{k}" for k in range(300)]
+    rows, notice = list(odd_rows), " ".join(rng.choices(words, k=40))
+    for g in range(25):
+        text = rng.choices(words, k=rng.randint(8, 160))
+        rows.append((1000 + 40 * g, " ".join(text)))
+        for k in range(rng.choice([1, 3, 30])):
+            copy = list(text)
+            for _ in range(rng.randint(1, max(1, len(text) // 30))):
+                copy[rng.randrange(len(copy))] = rng.choice(words)
+            text = copy if rng.random() < 0.5 else text
+            rows.append((1001 + 40 * g + k, " ".join(copy)))
+    rows += [(3000 + k, notice + " " + " ".join(rng.choices(words, k=rng.randint(0, 30)))) for k in range(60)]
+    rows += [(4000, " ".join(words[:60])), (4001, " ".join([*words[:30], "other", *words[31:60]]))]  # one word of sixty
+    sets, root = [brute_set(t) for _, t in rows], list(range(len(rows)))
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for i, a in enumerate(sets):
+        for j, b in enumerate(sets[:i]):
+            if a == b or 5 * len(a & b) >= 4 * len(a | b):
+                root[find(i)] = find(j)
+    groups = collections.defaultdict(list)
+    for i, (doc, _) in enumerate(rows):
+        groups[find(i)].append((doc is None, doc))
+    got = collections.Counter(r.doc_id for r in corpus_pipeline.near_dedup_stage(spark, frame(spark, rows), None).collect())
+    assert got == collections.Counter(min(g)[1] for g in groups.values())
+    assert got[4000] == 1 and got[4001] == 0
+
+
 def test_pipeline_stages_take_effect(spark, sf):
     docs = contracts.table(spark, sf, "documents")
     columns, n = docs.columns, docs.count()
