@@ -120,11 +120,9 @@ add("types_docs", lambda s, d: _part(s, _stored("docs")(s, d), True), oracle.two
 add("patterns_docs", lambda s, d: _part(s, _stored("docs")(s, d), False), oracle.two_terms("docs", "supported", "patterns"))
 
 
-def _example_run(s: SparkSession, _: str) -> DataFrame:
-    return discover.run(example(s), "dfs_joint", max_terms=2)
-
-
-add("discover_example", _example_run, oracle.two_terms_of(*_example_ctes()))
+# answers of any length are out of SQL's reach; the bounded run is the one that SQL checks
+add("discover_example", lambda s, _: discover.run(example(s), "dfs_joint"))
+add("bounded_discover_example", lambda s, _: discover.run(example(s), "dfs_joint", max_terms=2), oracle.two_terms_of(*_example_ctes()))
 
 # --- baselines and quality ------------------------------------------------------------------------------------------
 for _n in ("conv", "docs", "f1"):

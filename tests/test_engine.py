@@ -285,3 +285,8 @@ def test_bounds_on_variables_change_work_not_answers(spark):
     db = synth.vary_attributes(spark, 3)
     tight, loose = (discover.discover(db, max_terms=2, parallel="driver", var_bound=b) for b in ("repeats", "length"))
     assert tight.queries() == loose.queries() and tight.counters["candidates"] < loose.counters["candidates"]
+
+
+def test_registered_example_has_answers_of_more_than_two_terms(spark, sf):
+    rows = registry.QUERIES["discover_example"](spark, sf).collect()
+    assert "(x0,schedule,low);(_,_,high);(x0,_,_)" in {r.query for r in rows}
