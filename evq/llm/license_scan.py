@@ -91,9 +91,15 @@ def fuzzy_finds(flat: bytes, at: np.ndarray) -> list[tuple[int, str, int, int, i
     for (own, k), windows in around.items():
         notice, label, _, pattern = notices[k]
         for low, high in windows:
-            for m in pattern.finditer(text, low, high):
-                edits = sum(m.fuzzy_counts)
-                out.append((own, label, m.start() - int(at[own]), m.end() - int(at[own]), edits, 1 - edits / len(notice)))
+            # the best match of a window first, then those of what is left before and after it
+            left = [(low, high)]
+            while left:
+                low, high = left.pop()
+                m = pattern.search(text, low, high)
+                if m and m.end() > m.start():
+                    edits = sum(m.fuzzy_counts)
+                    out.append((own, label, m.start() - int(at[own]), m.end() - int(at[own]), edits, 1 - edits / len(notice)))
+                    left += [(m.end(), high), (low, m.start())]
     return out
 
 

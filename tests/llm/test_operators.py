@@ -408,6 +408,14 @@ def test_tables_with_next_to_nothing(spark, rows):
     assert suffix_tree_lm.scored(docs, F.col("doc_id").isNotNull()).count() == n
 
 
+def test_license_scan_finds_a_less_exact_notice_before_an_exact_one():
+    import pyarrow as pa
+
+    text, at = license_scan.normalised(*flat(pa.array(["all right reserved x all rights reserved"])))
+    got = sorted((start, edits) for _, _, start, _, edits, _ in license_scan.fuzzy_finds(text, at))
+    assert [edits for _, edits in got] == [1, 0] and got[0][0] < 3 and got[1][0] == 21
+
+
 def brute_set(text):
     words = (text or "").encode().lower().split()
     return {tuple(words[k:k + 5]) for k in range(max(1, len(words) - 4))} if words else set()
