@@ -281,5 +281,5 @@ add("sql_children", _children, """SELECT unnest(['(x0,_,_);(_,_,high);(x0,evict,
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All descriptive queries of the conversations, whatever their length."""
+    """All descriptive queries, of any length, of the conversations of four turns or more; shorter ones are no part of the workload."""
     return discover.run(_stored("conv")(spark, sf_dir), "bfs_split_joint")
