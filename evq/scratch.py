@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import os
+import re
 import tempfile
 import uuid
 
@@ -11,11 +12,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def folder(spark: SparkSession) -> str:
-    """The shared folder; where none is set (tests on one machine), a temporary one of our own."""
+    """The shared folder; where none is set on one machine (tests), a temporary one of our own. A cluster must name it."""
     known = spark.conf.get("spark.checkpoint.dir", None)
     if not known:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         known = held.get() if held.isDefined() else None
+    if not known and not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir is unset: intermediate tables need a folder that all executors share")
     if not known:
         known = tempfile.mkdtemp(prefix="evq-checkpoint-")
         spark.sparkContext.setCheckpointDir(known)
