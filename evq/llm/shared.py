@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import os
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -11,12 +12,15 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that a numpy step works on at once; a longer text is one step by itself.
 CHUNK_BYTES = 1 << 20
+#: Bytes of a word up to which sums of powers tell words apart.
+LONG_WORD = 64
 
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
@@ -28,11 +32,13 @@ _tables: dict[str, np.ndarray] = {}
 # --- scratch tables -------------------------------------------------------------------------------------------------
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; where it is unset (tests on one machine), a temporary folder of our own."""
+    """spark.checkpoint.dir of the session; where it is unset on one machine (tests), a temporary folder of our own. A cluster must name it."""
     known = spark.conf.get("spark.checkpoint.dir", None)
     if not known:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         known = held.get() if held.isDefined() else None
+    if not known and not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir is unset: intermediate tables need a folder that all executors share")
     if not known:
         known = tempfile.mkdtemp(prefix="evq-checkpoint-")
         spark.sparkContext.setCheckpointDir(known)
@@ -64,16 +70,42 @@ def written_at(df: DataFrame, name: str) -> tuple[DataFrame, str]:
     return spark.read.schema(df.schema).parquet(path), path
 
 
-def numbered(docs: DataFrame) -> DataFrame:
-    """``docs`` with a column evq_row that names each row of its files: the same however often and by whom it is read.
+def free_name(docs: DataFrame, name: str = "evq_row") -> str:
+    """``name``, with as many underscores after it as make it differ from all columns of ``docs``."""
+    taken = {c.lower() for c in docs.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
-    What does not come from Parquet files is written first. Ids made while reading would change with the number of cores.
+
+def _read_once(plan) -> bool:
+    """Whether an analysed plan is one scan of files under projections and filters, so that no row of a file comes twice."""
+    while plan.nodeName() in ("Project", "Filter", "SubqueryAlias", "View") and plan.deterministic():
+        plan = plan.children().head()
+    if plan.nodeName() != "LogicalRelation" or not hasattr(plan.relation(), "location"):
+        return False
+    roots = sorted(p.toString().rstrip("/") + "/" for p in (plan.relation().location().rootPaths().apply(k) for k in range(plan.relation().location().rootPaths().size())))
+    return not any(b.startswith(a) for a, b in zip(roots, roots[1:], strict=False))
+
+
+def numbered(docs: DataFrame, name: str = "evq_row") -> DataFrame:
+    """``docs`` with a column ``name`` that names each of its rows: the same however often and by whom it is read.
+
+    The place of a row in its file is its name if the plan is one scan of Parquet files. Anything else (what makes several rows of
+    one, unites or samples tables, or comes from elsewhere) is written first: ids made while reading would change with the cores.
     """
-    place = F.struct(F.xxhash64(F.col("_metadata.file_path")).alias("f"), F.col("_metadata.row_index").alias("i")).alias("evq_row")
-    try:
-        return docs.select("*", place)
-    except AnalysisException:
-        return written(docs, "numbered").select("*", place)
+    def place(df: DataFrame) -> DataFrame:
+        held = df.metadataColumn("_metadata")
+        return df.select("*", F.struct(F.xxhash64(held["file_path"]).alias("f"), held["row_index"].alias("i")).alias(name))
+
+    if name.lower() in (c.lower() for c in docs.columns):
+        raise ValueError(f"the input has a column {name} already")
+    if _read_once(docs._jdf.queryExecution().analyzed()):
+        try:
+            return place(docs)
+        except AnalysisException:  # files without row numbers
+            pass
+    return place(written(docs, "numbered"))
 
 
 # --- folds ----------------------------------------------------------------------------------------------------------
@@ -175,12 +207,20 @@ def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nd
     return mixed((total[ends] - total[starts]) * _powers(_ODD_INVERSE, n + 1, "inverse")[starts] + (ends - starts).astype(np.uint64))
 
 
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """The same, but XXH64 for spans of over ``LONG_WORD`` bytes: long strings whose sums of powers collide are easy to make."""
+    out = span_hashes(data, starts, ends)
+    for k in np.flatnonzero(ends - starts > LONG_WORD).tolist():
+        out[k] = xxhash.xxh64_intdigest(data[starts[k]:ends[k]].tobytes(), 42)
+    return out
+
+
 def hash_of(words: list[bytes]) -> np.ndarray:
     """The same hash of single words."""
     if not words:
         return np.zeros(0, np.uint64)
     ends = np.cumsum([len(w) for w in words])
-    return span_hashes(np.frombuffer(b"".join(words), np.uint8), ends - np.array([len(w) for w in words]), ends)
+    return word_hashes(np.frombuffer(b"".join(words), np.uint8), ends - np.array([len(w) for w in words]), ends)
 
 
 def looked_up(rows_: DataFrame, table: DataFrame, key: list[str], weight: str) -> DataFrame:
