@@ -10,7 +10,12 @@ down are steps up from the other side). Cells of different fingerprints differ w
 condition tests the Manhattan bound of the whole vector and then the exact Hamming distance. Only distinct fingerprints
 take part: a group of copies is one row however large.
 
-Every row takes part, null and empty texts with fingerprint zero. No rows in, none out.
+``similar_groups`` does the same for texts whose five-word shingles are similar (0.8 or more, exactly): fingerprints of these
+shingles propose pairs by the same range join, and ``similarity`` verifies them on the texts. Similar texts may be up to twenty bits
+apart, further than any such join is selective, so ``similarity`` also finds the pairs that the fingerprints leave out.
+
+Every row takes part, null and empty texts with fingerprint zero. Of a group the row with the smallest doc_id (null last) stays,
+then the first in the order of file and place. Only doc_id and text are read; other columns may have any names. No rows in, none out.
 """
 
 from __future__ import annotations
@@ -23,8 +28,9 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from evq.llm import similarity
 from evq.llm.graph import components
-from evq.llm.shared import importable, looked_up, numbered, written
+from evq.llm.shared import free_name, importable, looked_up, numbered, written
 
 RADIUS = 3
 _FIELDS = 0x5555555555555555
@@ -77,7 +83,7 @@ def fingerprints(docs: DataFrame, size: int = 3) -> DataFrame:
             fp = np.concatenate(done).view(np.int64) if done else np.zeros(0, np.int64)
             yield pa.RecordBatch.from_arrays([batch.column("row"), batch.column("doc_id"), pa.array(fp)], names=["row", "doc_id", "fp"])
 
-    plain = numbered(docs).select(F.col("evq_row").alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
+    plain = numbered(docs.select("doc_id", "text")).select(F.col("evq_row").alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
     return plain.mapInArrow(of, "row struct<f:long,i:long>, doc_id long, fp long")
 
 
@@ -127,14 +133,31 @@ def grouped(found: DataFrame, linked_by: Callable[[DataFrame], DataFrame]) -> Da
     return looked_up(found, named, ["fp"], "copies")
 
 
-def keepers(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
-    """One row of each group of ``docs``, the one with the smallest doc_id (null last), all columns as they are."""
-    docs = numbered(docs)
-    return kept_of(docs, groups(docs.drop("evq_row"), size, radius))
+def print_pairs(found: DataFrame) -> DataFrame:
+    """(a, b): nodes of ``found`` (fp, print) to test: of equal fingerprints each with the first, of fingerprints within the radius their first ones."""
+    every = written(found.where("n > 0").select("fp", "print").distinct(), "prints")
+    firsts = written(every.groupBy("print").agg(F.min("fp").alias("first"), F.count("*").alias("n")), "firsts")
+    equal = looked_up(every, firsts, ["print"], "n").where("fp <> first").select(F.least("fp", "first").alias("a"), F.greatest("fp", "first").alias("b"))
+    near = links(firsts.select(F.col("print").alias("fp")))
+    for end in ("a", "b"):
+        near = near.join(firsts.select(F.col("print").alias(end), F.col("first").alias(f"{end}_first")), end)
+    return equal.unionByName(near.select(F.least("a_first", "b_first").alias("a"), F.greatest("a_first", "b_first").alias("b")))
+
+
+def similar_groups(docs: DataFrame, row: str) -> DataFrame:
+    """(row, doc_id, fp, component_id, first_row, ...) of ``docs``, whose rows ``row`` names: groups of texts that are linked by a similarity of 0.8 or more."""
+    found = written(similarity.signatures(docs, row, lambda hashes, at: majority(bit_sums(hashes, at), np.diff(at))), "signatures")
+    return grouped(found.select("row", "doc_id", "fp"), lambda _: similarity.links(docs, row, found, print_pairs(found)))
+
 
+def keepers(docs: DataFrame, size: int = 3, radius: int = RADIUS, similar: bool = False) -> DataFrame:
+    """One row of each group of ``docs``, the one with the smallest doc_id (null last), all columns as they are.
 
-def kept_of(docs: DataFrame, found: DataFrame) -> DataFrame:
-    """The rows of ``docs`` (with evq_row) that stay, given their groups."""
+    ``similar``: groups of similar texts (``similar_groups``) instead of those of fingerprints of ``size`` words within ``radius`` bits.
+    """
+    name = free_name(docs)
+    docs = numbered(docs, name)
+    found = similar_groups(docs, name) if similar else groups(docs.drop(name), size, radius)
     best = F.min(F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", "row"))
-    kept = found.groupBy("first_row").agg(best.alias("k")).select(F.col("k.row").alias("evq_row"))
-    return docs.join(kept, "evq_row", "left_semi").drop("evq_row")
+    kept = found.groupBy("first_row").agg(best.alias("k")).select(F.col("k.row").alias(name))
+    return docs.join(kept, name, "left_semi").drop(name)

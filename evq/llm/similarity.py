@@ -1,23 +1,25 @@
 """Near-duplicates by the exact Jaccard similarity of five-word shingles: all pairs of ``SIMILARITY`` or more, none missed.
 
-A text's words are split at white space (A-Z as a-z); its set is the hashes of its runs of five words, of the whole sequence
-if it is shorter. At 0.8 two 64-bit fingerprints are some ten bits apart and up to twenty, which no division into blocks makes
-selective; so shared shingles pick the candidates. Shingles have one order, rare ones first. Two sets of n and m shingles with
+Operator 3 (``simhash_dedup.similar_groups``) runs on this: its fingerprints of five-word shingles propose close pairs by the grid
+range join, all pairs are verified here, and what the fingerprints leave out is searched for here. A text's words are split at
+white space (A-Z as a-z); its set is the hashes of its runs of five words, of the whole sequence if it is shorter. At 0.8 two
+64-bit fingerprints are some ten bits apart and up to twenty, which no division into blocks or segments makes selective; so
+shared shingles pick the other candidates. Shingles have one order, rare ones first. Two sets of n and m shingles with
 similarity s share s * max(n, m) at least, so the first shingle they share is among the first n - ceil(s * n) + 1 of each (its
 prefix): texts that share no shingle of their prefixes need no test. Any order is right; a sample of the texts tells which
 shingles are common, which only keeps buckets small.
 
 A bucket holds the texts with one shingle in their prefixes. Sizes, and the places of the shingle, bound what two of them can
-share. First each text of a bucket is tested against its neighbours by size and the bucket's first; then, across the components
-found so far, all pairs of a bucket that the bounds allow. A pair inside a component needs no test. So a group of many copies
-costs its size, not its square, and the components are those of all links.
+share. First each text of a bucket is tested against its neighbours by size and the bucket's first, together with the pairs that
+the fingerprints propose; then, across the components found so far, all pairs of a bucket that the bounds allow. A pair inside a
+component needs no test. So a group of many copies costs its size, not its square, and the components are those of all links.
 
 Texts of equal sets are one node; all texts without words are one. No rows in, none out.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -26,8 +28,7 @@ from pyspark.sql import functions as F
 
 from evq.llm.decontamination import shingles
 from evq.llm.graph import components
-from evq.llm.shared import LOWER, importable, mixed, numbered, owners, pieces, span_hashes, spans, written
-from evq.llm.simhash_dedup import grouped, kept_of
+from evq.llm.shared import LOWER, importable, mixed, owners, pieces, spans, word_hashes, written
 
 SHINGLE = 5
 #: Similarity as a fraction: four fifths.
@@ -53,7 +54,7 @@ def sets(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(text, shingle) of all texts, sorted, without repeats."""
     lower = LOWER[data]
     starts, ends, words_at = spans(lower, at, "space")
-    words = span_hashes(lower, starts, ends)
+    words = word_hashes(lower, starts, ends)
     n, run = np.diff(words_at), shingles(words)
     inside = np.arange(len(run)) + SHINGLE <= np.repeat(words_at[1:], n)[:len(run)]
     own, found = [owners(words_at)[:len(run)][inside]], [run[inside]]
@@ -80,7 +81,7 @@ def nodes(own: np.ndarray, found: np.ndarray, n: int) -> np.ndarray:
     return mixed(out).view(np.int64)
 
 
-def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+def common_shingles(docs: DataFrame, row: str) -> tuple[np.ndarray, np.ndarray]:
     """Shingles (sorted) of several sampled texts, and how many have them."""
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -88,7 +89,7 @@ def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 yield pa.RecordBatch.from_arrays([pa.array(sets(data, at)[1].view(np.int64))], names=["h"])
 
     total = max(1, docs.count())
-    sample = docs.where(F.pmod(F.xxhash64("evq_row"), F.lit(1 << 40)) < F.lit(int(min(1.0, SAMPLE / total) * (1 << 40)))).select("text")
+    sample = docs.where(F.pmod(F.xxhash64(row), F.lit(1 << 40)) < F.lit(int(min(1.0, SAMPLE / total) * (1 << 40)))).select("text")
     counts = sample.mapInArrow(of, "h long").groupBy("h").agg(F.count("*").alias("c")).where(F.col("c") >= COMMON)
     got = counts.orderBy(F.desc("c"), "h").limit(MOST_COMMON).toArrow()
     h, c = got.column("h").to_numpy().view(np.uint64), got.column("c").to_numpy()
@@ -96,18 +97,20 @@ def common_shingles(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     return h[order], c[order].astype(np.int64)
 
 
-def signatures(docs: DataFrame) -> DataFrame:
-    """(row, doc_id, fp, n, prefix): each text's node, the size of its set, and its prefix in order; a task tells a node's prefix about once."""
-    sent = docs.sparkSession.sparkContext.broadcast(common_shingles(docs))
+def signatures(docs: DataFrame, row: str, simhash: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> DataFrame:
+    """(row, doc_id, fp, print, n, prefix): each text's node, the fingerprint that ``simhash`` makes of its shingles (hashes, offsets of the texts), the size of its set, and its prefix in order; a task tells a node's prefix about once."""
+    importable(docs.sparkSession)
+    sent = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, row))
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, times = sent.value
         seen: set[int] = set()
         for batch in batches:
-            row, doc = batch.column("row"), batch.column("doc_id")
+            rows, doc = batch.column("row"), batch.column("doc_id")
             for low, high, data, at in pieces(batch.column("text")):
                 own, found = sets(data, at)
                 count, fp = np.bincount(own, minlength=high - low), nodes(own, found, high - low)
+                prints = simhash(found, np.r_[0, np.cumsum(count)]).view(np.int64)
                 often = np.zeros(len(found), np.int64)
                 if len(known):
                     place = np.minimum(np.searchsorted(known, found), len(known) - 1)
@@ -120,10 +123,10 @@ def signatures(docs: DataFrame) -> DataFrame:
                 size = np.where(new & (count > 0), count - least(count) + 1, 0)
                 use = np.arange(len(own)) - (np.cumsum(count) - count)[own] < size[own]
                 prefix = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(size)].astype(np.int32)), pa.array(found[use].view(np.int64)))
-                yield pa.RecordBatch.from_arrays([row.slice(low, high - low), doc.slice(low, high - low), pa.array(fp), pa.array(count.astype(np.int32)), prefix], names=["row", "doc_id", "fp", "n", "prefix"])
+                yield pa.RecordBatch.from_arrays([rows.slice(low, high - low), doc.slice(low, high - low), pa.array(fp), pa.array(prints), pa.array(count.astype(np.int32)), prefix], names=["row", "doc_id", "fp", "print", "n", "prefix"])
 
-    plain = docs.select(F.col("evq_row").alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return plain.mapInArrow(of, "row struct<f:long,i:long>, doc_id long, fp long, n int, prefix array<long>")
+    plain = docs.select(F.col(row).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return plain.mapInArrow(of, "row struct<f:long,i:long>, doc_id long, fp long, print long, n int, prefix array<long>")
 
 
 def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[list[np.ndarray]]:
@@ -218,10 +221,10 @@ def cross_pairs(shared: DataFrame) -> DataFrame:
     return shared.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(of, "a long, b long").distinct()
 
 
-def verified(docs: DataFrame, found: DataFrame, pairs: DataFrame) -> DataFrame:
+def verified(docs: DataFrame, row: str, found: DataFrame, pairs: DataFrame) -> DataFrame:
     """Those of ``pairs`` whose sets are similar, by all their shingles."""
     ends = pairs.select(F.explode(F.array("a", "b")).alias("fp")).distinct()
-    wanted = found.join(ends, "fp", "left_semi").groupBy("fp").agg(F.min("row").alias("evq_row"))
+    wanted = found.join(ends, "fp", "left_semi").groupBy("fp").agg(F.min("row").alias(row))
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -231,7 +234,7 @@ def verified(docs: DataFrame, found: DataFrame, pairs: DataFrame) -> DataFrame:
                 cut = np.searchsorted(own, np.arange(high - low + 1)).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([fp.slice(low, high - low), pa.ListArray.from_arrays(pa.array(cut), pa.array(shingle.view(np.int64)))], names=["fp", "shingles"])
 
-    texts = docs.select("evq_row", "text").join(wanted, "evq_row").select("fp", "text")
+    texts = docs.select(row, "text").join(wanted, row).select("fp", "text")
     whole = written(texts.mapInArrow(of, "fp long, shingles array<long>"), "sets")
 
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -246,18 +249,11 @@ def verified(docs: DataFrame, found: DataFrame, pairs: DataFrame) -> DataFrame:
     return both.select("a", "b", "x", "y").mapInArrow(test, "a long, b long")
 
 
-def links(docs: DataFrame, found: DataFrame) -> DataFrame:
-    """(a, b): links whose components are those of all pairs of nodes that are similar."""
+def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> DataFrame:
+    """(a, b): links whose components are those of all pairs of nodes that are similar; ``close``: pairs to test first."""
     shared = written(buckets(found), "buckets")
-    near = written(verified(docs, found, written(near_pairs(shared), "near")), "near_links")
+    first = written(near_pairs(shared).unionByName(close).distinct(), "near")
+    near = written(verified(docs, row, found, first), "near_links")
     part = components(near).select(F.col("node").alias("fp"), "root")
     rooted = shared.join(part, "fp", "left").withColumn("root", F.coalesce("root", "fp")).select("key", "n", "fp", "place", "root")
-    return near.unionByName(verified(docs, found, written(cross_pairs(rooted), "cross")))
-
-
-def keepers(docs: DataFrame) -> DataFrame:
-    """One row of each group of ``docs``, the one with the smallest doc_id (null last), all columns as they are."""
-    importable(docs.sparkSession)
-    docs = numbered(docs)
-    found = written(signatures(docs), "signatures")
-    return kept_of(docs, grouped(found.select("row", "doc_id", "fp"), lambda _: links(docs, found)))
+    return near.unionByName(verified(docs, row, found, written(cross_pairs(rooted), "cross")))
