@@ -1,6 +1,7 @@
 """A training-data pipeline: five stages over ``documents``, each one operator on all that its predecessor kept.
 
-toxicity rejects documents that score 0.7 or more; exact_dedup and near_dedup keep one document of each group of copies;
+toxicity rejects documents that score 0.7 or more; exact_dedup keeps one document of each group of equal texts, near_dedup one of each
+group of texts whose five-word shingles are similar by 0.8 or more;
 decontamination rejects documents that contain a benchmark item; bpe encodes what is left and decodes it again. All but the
 last return the columns of their input. Each stage's result is a Parquet table that the next one reads.
 
@@ -12,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from evq.llm import bpe_codec, decontamination, exact_dedup, similarity, toxicity
+from evq.llm import bpe_codec, decontamination, exact_dedup, simhash_dedup, toxicity
 from evq.llm.contracts import table, vocabulary
 from evq.llm.shared import fold, written
 
@@ -26,7 +27,7 @@ def exact_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return similarity.keepers(docs)
+    return simhash_dedup.keepers(docs, similar=True)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
