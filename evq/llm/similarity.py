@@ -9,10 +9,12 @@ similarity s share s * max(n, m) at least, so the first shingle they share is am
 prefix): texts that share no shingle of their prefixes need no test. Any order is right; a sample of the texts tells which
 shingles are common, which only keeps buckets small.
 
-A bucket holds the texts with one shingle in their prefixes. Sizes, and the places of the shingle, bound what two of them can
-share. First each text of a bucket is tested against its neighbours by size and the bucket's first, together with the pairs that
-the fingerprints propose; then, across the components found so far, all pairs of a bucket that the bounds allow. A pair inside a
-component needs no test. So a group of many copies costs its size, not its square, and the components are those of all links.
+A bucket holds the texts with one shingle in their prefixes, in the order of their sizes. Sizes, and the places of the shingle,
+bound what two of them can share; so does a sketch, the parities of a set's shingles in ``CLASSES`` classes: sets that differ in d
+shingles have sketches that differ in d classes at most, and similar sets of n and m differ in (n + m) / 9. First each text of a
+bucket is tested against the next ones and the bucket's first, together with the pairs that the fingerprints propose; then,
+across the components found so far, against those further off; last against all the rest of the bucket. A pair inside a component needs
+no test. So a group of many copies costs its size, not its square, and the components are those of all links.
 
 Texts of equal sets are one node; all texts without words are one. No rows in, none out.
 """
@@ -35,6 +37,10 @@ SHINGLE = 5
 PART, WHOLE = 4, 5
 #: Texts that tell which shingles are common, in how many of them a common one is, and how many are told apart.
 SAMPLE, COMMON, MOST_COMMON = 20_000, 3, 500_000
+#: Classes of a sketch.
+CLASSES = 512
+#: How far off in a bucket a text's partners are in each round; the last has no end.
+ROUNDS = ((1, 3), (3, 129), (129, None))
 #: Pairs of a bucket that are looked at at once.
 PAIRS = 1 << 20
 _NODE = np.uint64(0xA24BAED4963EE407)
@@ -81,6 +87,12 @@ def nodes(own: np.ndarray, found: np.ndarray, n: int) -> np.ndarray:
     return mixed(out).view(np.int64)
 
 
+def sketches(own: np.ndarray, found: np.ndarray, n: int) -> pa.Array:
+    """Each text's sketch, as bytes."""
+    odd = np.bincount(own * CLASSES + (mixed(found) >> np.uint64(40)).astype(np.int64) % CLASSES, minlength=n * CLASSES).astype(np.uint8) & 1
+    return pa.array([x.tobytes() for x in np.packbits(odd.reshape(n, CLASSES), axis=1)], pa.binary())
+
+
 def common_shingles(docs: DataFrame, row: str) -> tuple[np.ndarray, np.ndarray]:
     """Shingles (sorted) of several sampled texts, and how many have them."""
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -98,7 +110,7 @@ def common_shingles(docs: DataFrame, row: str) -> tuple[np.ndarray, np.ndarray]:
 
 
 def signatures(docs: DataFrame, row: str, simhash: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> DataFrame:
-    """(row, doc_id, fp, print, n, prefix): each text's node, the fingerprint that ``simhash`` makes of its shingles (hashes, offsets of the texts), the size of its set, and its prefix in order; a task tells a node's prefix about once."""
+    """(row, doc_id, fp, print, sketch, n, prefix): each text's node, the fingerprint that ``simhash`` makes of its shingles (hashes, offsets of the texts), the size of its set, and its prefix in order; a task tells a node's prefix about once."""
     importable(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, row))
 
@@ -123,10 +135,10 @@ def signatures(docs: DataFrame, row: str, simhash: Callable[[np.ndarray, np.ndar
                 size = np.where(new & (count > 0), count - least(count) + 1, 0)
                 use = np.arange(len(own)) - (np.cumsum(count) - count)[own] < size[own]
                 prefix = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(size)].astype(np.int32)), pa.array(found[use].view(np.int64)))
-                yield pa.RecordBatch.from_arrays([rows.slice(low, high - low), doc.slice(low, high - low), pa.array(fp), pa.array(prints), pa.array(count.astype(np.int32)), prefix], names=["row", "doc_id", "fp", "print", "n", "prefix"])
+                yield pa.RecordBatch.from_arrays([rows.slice(low, high - low), doc.slice(low, high - low), pa.array(fp), pa.array(prints), sketches(own, found, high - low), pa.array(count.astype(np.int32)), prefix], names=["row", "doc_id", "fp", "print", "sketch", "n", "prefix"])
 
     plain = docs.select(F.col(row).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return plain.mapInArrow(of, "row struct<f:long,i:long>, doc_id long, fp long, print long, n int, prefix array<long>")
+    return plain.mapInArrow(of, "row struct<f:long,i:long>, doc_id long, fp long, print long, sketch binary, n int, prefix array<long>")
 
 
 def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[list[np.ndarray]]:
@@ -151,7 +163,7 @@ def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[list[
 
 
 def buckets(found: DataFrame) -> DataFrame:
-    """(key, fp, n, place): nodes that share a shingle of their prefixes with another."""
+    """(key, fp, n, place, sketch): nodes that share a shingle of their prefixes with another."""
     keys = found.select("fp", "n", F.posexplode("prefix").alias("place", "key")).select("key", "n", "fp", "place")
     names = ["key", "n", "fp", "place"]
 
@@ -166,65 +178,61 @@ def buckets(found: DataFrame) -> DataFrame:
             if use.any():
                 yield pa.RecordBatch.from_arrays([pa.array(x[use]) for x in columns], names=names)
 
-    return keys.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(several, "key long, n int, fp long, place int")
+    shared = keys.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(several, "key long, n int, fp long, place int")
+    return shared.join(found.where(F.size("prefix") > 0).groupBy("fp").agg(F.first("sketch").alias("sketch")), "fp")
 
 
-def _possible(n: np.ndarray, place: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """Which pairs can be similar: the shingle they share and those after it are enough."""
+def _possible(n: np.ndarray, place: np.ndarray, bits: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Which pairs can be similar: the shingle they share and those after it are enough, and their sketches are near enough."""
     a, b = n[x].astype(np.int64), n[y].astype(np.int64)
-    return np.minimum(a - place[x], b - place[y]) >= shared_by(a, b)
-
+    need = shared_by(a, b)
+    ok = np.minimum(a - place[x], b - place[y]) >= need
+    some = np.flatnonzero(ok)
+    ok[some] = np.bitwise_count(bits[x[some]] ^ bits[y[some]]).sum(axis=1) <= (a + b - 2 * need)[some]
+    return ok
 
-def _pairs_frame(fp: np.ndarray, x: np.ndarray, y: np.ndarray) -> pa.RecordBatch:
-    a, b = np.minimum(fp[x], fp[y]), np.maximum(fp[x], fp[y])
-    order = np.lexsort((b, a))
-    a, b = a[order], b[order]
-    first = np.r_[True, (a[1:] != a[:-1]) | (b[1:] != b[:-1])]
-    return pa.RecordBatch.from_arrays([pa.array(a[first]), pa.array(b[first])], names=["a", "b"])
 
-
-def near_pairs(shared: DataFrame) -> DataFrame:
-    """(a, b): of each bucket, neighbours by size, and each node with the first."""
+def candidate_pairs(rooted: DataFrame, low: int, high: int | None) -> DataFrame:
+    """(a, b): of each bucket, all pairs that can be similar, have different roots and stand ``low`` to ``high`` places apart; ``low`` of 1: and each with the first."""
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for key, n, fp, place in _runs(batches, ["key", "n", "fp", "place"]):
-            after = np.flatnonzero(np.r_[False, key[1:] == key[:-1]])
-            first = np.maximum.accumulate(np.where(np.r_[True, key[1:] != key[:-1]], np.arange(len(key)), 0))
-            x, y = np.concatenate([after - 1, first[after]]), np.concatenate([after, after])
-            ok = _possible(n, place, x, y)
-            if ok.any():
-                yield _pairs_frame(fp, x[ok], y[ok])
-
-    return shared.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(of, "a long, b long").distinct()
-
-
-def cross_pairs(shared: DataFrame) -> DataFrame:
-    """(a, b): of each bucket of ``shared`` (with root), all that can be similar and have different roots."""
-    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for key, n, fp, place, root in _runs(batches, ["key", "n", "fp", "place", "root"]):
+        for key, n, fp, place, root, sketch in _runs(batches, ["key", "n", "fp", "place", "root", "sketch"]):
             edge = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
             end = np.r_[edge[1:], len(key)]
             bucket = np.repeat(np.arange(len(edge)), end - edge)
-            mixed_roots = np.maximum.reduceat(root, edge) != np.minimum.reduceat(root, edge)
+            several = (np.maximum.reduceat(root, edge) != np.minimum.reduceat(root, edge))[bucket]
+            if not several.any():
+                continue
+            bits = np.frombuffer(b"".join(sketch.tolist()), np.uint64).reshape(len(key), -1)
             # sorted by size: a partner stands between a text and the last one that is not too large
             reach = np.minimum(end[bucket], np.searchsorted(bucket * (1 << 32) + n, bucket * (1 << 32) + n.astype(np.int64) * WHOLE // PART, side="right"))
-            many = np.where(mixed_roots[bucket], np.maximum(0, reach - np.arange(len(key)) - 1), 0)
-            done, at = np.r_[0, np.cumsum(many)], 0
-            while at < len(key):
-                to = max(at + 1, int(np.searchsorted(done, done[at] + PAIRS, side="right")) - 1)
-                x = np.repeat(np.arange(at, to), many[at:to])
-                y = x + 1 + np.arange(len(x)) - (done[x] - done[at])
-                ok = (root[x] != root[y]) & _possible(n, place, x, y)
+            at = np.arange(len(key))
+            if high is not None:
+                reach = np.minimum(reach, at + high)
+            many = np.where(several, np.maximum(0, reach - at - low), 0)
+            done, now = np.r_[0, np.cumsum(many)], 0
+            while now < len(key):
+                to = max(now + 1, int(np.searchsorted(done, done[now] + PAIRS, side="right")) - 1)
+                x = np.repeat(at[now:to], many[now:to])
+                y = x + low + np.arange(len(x)) - (done[x] - done[now])
+                if low == 1:
+                    x, y = np.r_[edge[bucket[now:to]], x], np.r_[at[now:to], y]
+                apart = root[x] != root[y]
+                x, y = x[apart], y[apart]
+                ok = _possible(n, place, bits, x, y)
                 if ok.any():
-                    yield _pairs_frame(fp, x[ok], y[ok])
-                at = to
+                    a, b = np.minimum(fp[x[ok]], fp[y[ok]]), np.maximum(fp[x[ok]], fp[y[ok]])
+                    order = np.lexsort((b, a))
+                    a, b = a[order], b[order]
+                    first = np.r_[True, (a[1:] != a[:-1]) | (b[1:] != b[:-1])]
+                    yield pa.RecordBatch.from_arrays([pa.array(a[first]), pa.array(b[first])], names=["a", "b"])
+                now = to
 
-    return shared.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(of, "a long, b long").distinct()
+    return rooted.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(of, "a long, b long").distinct()
 
 
-def verified(docs: DataFrame, row: str, found: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Those of ``pairs`` whose sets are similar, by all their shingles."""
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("fp")).distinct()
-    wanted = found.join(ends, "fp", "left_semi").groupBy("fp").agg(F.min("row").alias(row))
+def shingle_sets(docs: DataFrame, row: str, found: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(fp, shingles): the whole sets of the nodes ``wanted`` (fp)."""
+    rows = found.join(wanted, "fp", "left_semi").groupBy("fp").agg(F.min("row").alias(row))
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -234,9 +242,11 @@ def verified(docs: DataFrame, row: str, found: DataFrame, pairs: DataFrame) -> D
                 cut = np.searchsorted(own, np.arange(high - low + 1)).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([fp.slice(low, high - low), pa.ListArray.from_arrays(pa.array(cut), pa.array(shingle.view(np.int64)))], names=["fp", "shingles"])
 
-    texts = docs.select(row, "text").join(wanted, row).select("fp", "text")
-    whole = written(texts.mapInArrow(of, "fp long, shingles array<long>"), "sets")
+    return docs.select(row, "text").join(rows, row).select("fp", "text").mapInArrow(of, "fp long, shingles array<long>")
+
 
+def verified(whole: DataFrame, pairs: DataFrame) -> DataFrame:
+    """Those of ``pairs`` whose sets (``whole``) are similar, by all their shingles."""
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ok = np.zeros(len(batch), bool)
@@ -251,9 +261,16 @@ def verified(docs: DataFrame, row: str, found: DataFrame, pairs: DataFrame) -> D
 
 def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> DataFrame:
     """(a, b): links whose components are those of all pairs of nodes that are similar; ``close``: pairs to test first."""
-    shared = written(buckets(found), "buckets")
-    first = written(near_pairs(shared).unionByName(close).distinct(), "near")
-    near = written(verified(docs, row, found, first), "near_links")
-    part = components(near).select(F.col("node").alias("fp"), "root")
-    rooted = shared.join(part, "fp", "left").withColumn("root", F.coalesce("root", "fp")).select("key", "n", "fp", "place", "root")
-    return near.unionByName(verified(docs, row, found, written(cross_pairs(rooted), "cross")))
+    shared, close = written(buckets(found), "buckets"), written(close, "close")
+    wanted = shared.select("fp").unionByName(close.select(F.explode(F.array("a", "b")).alias("fp"))).distinct()
+    whole = written(shingle_sets(docs, row, found, wanted), "sets")
+    all_found, rooted = None, shared.withColumn("root", F.col("fp"))
+    for low, high in ROUNDS:
+        tries = candidate_pairs(rooted, low, high)
+        tries = tries if all_found is not None else tries.unionByName(close).distinct()
+        now = written(verified(whole, written(tries, "pairs")), "similar")
+        all_found = now if all_found is None else all_found.unionByName(now)
+        if high is not None:
+            part = components(all_found).select(F.col("node").alias("fp"), "root")
+            rooted = shared.join(part, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    return all_found
