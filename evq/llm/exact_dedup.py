@@ -56,6 +56,8 @@ class DigestIndex:
                 f"CREATE TABLE {self.name} (digest BINARY, keep_row STRUCT<f: BIGINT, i: BIGINT>, keep_id BIGINT, group_size BIGINT, label STRING, part STRING) USING parquet "
                 f"OPTIONS ('partitionOverwriteMode'='dynamic') PARTITIONED BY (part) CLUSTERED BY (digest) SORTED BY (digest) INTO {self.buckets} BUCKETS" + (f" LOCATION '{self.path}'" if self.path else ""))
             if self.path:
+                where = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
+                where.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).mkdirs(where)
                 self.spark.sql(f"MSCK REPAIR TABLE {self.name}")
 
     def table(self) -> DataFrame:

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from evq.llm import bpe, bpe_codec, contracts, decontamination, exact_dedup, graph, license_scan, line_dedup, quality_rules, similarity, simhash_dedup, suffix_tree_lm, token_counts, toxicity
-from evq.llm.shared import flat, fold, hash_of, span_hashes, spans
+from evq.llm.shared import flat, fold, hash_of, numbered, span_hashes, spans, written
 
 WORDS = "the of and to in is that was für être niño größe code data model learns pattern river stone light house tree night early green apple".split()
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, score double, fp long, row long, line string, y int, evq_row_ int"
@@ -118,14 +118,53 @@ def test_exact_dedup(spark, odd_rows):
     assert kept.count() == len(groups) and kept.columns == frame(spark, []).columns
 
 
-def test_digest_index_keeps_between_batches(spark):
-    index = exact_dedup.DigestIndex(spark, "test_digests", 4)
-    first = exact_dedup.keepers(frame(spark, [(1, "a b"), (2, "ab"), (3, "c")]), index)
-    assert sorted(r.doc_id for r in first.collect()) == [1, 3]
-    second = exact_dedup.keepers(frame(spark, [(4, "abc"), (5, "c"), (6, "d"), (7, "d")]), index)
-    assert sorted(r.doc_id for r in second.collect()) == [4, 6]
-    assert index.table().count() == 4
+def test_digest_index_keeps_between_batches(spark, tmp_path):
+    index = exact_dedup.DigestIndex(spark, "test_digests", 4, str(tmp_path / "digests"))
+    one, two = written(frame(spark, [(1, "a b"), (2, "ab"), (3, "c")]), "one"), written(frame(spark, [(4, "abc"), (5, "c"), (6, "d"), (7, "d")]), "two")
+    ids = lambda df: sorted(r.doc_id for r in df.collect())
+    for _ in range(2):  # a batch that is repeated, as after a job that died with the batch already written
+        assert ids(exact_dedup.keepers(one, index, "one")) == [1, 3]
+    for _ in range(2):
+        assert ids(exact_dedup.keepers(two, index, "two")) == [4, 6]
+    assert ids(exact_dedup.keepers(one, index, "one")) == [1, 3] and index.table().count() == 4
+    sizes = {r.doc_id: r.group_size for r in exact_dedup.deduplicate(two, index, "two").collect()}
+    assert sizes == {4: 1, 5: 2, 6: 2, 7: 2}
+    index.compact()
+    assert index.table().count() == 4 and {r.part for r in spark.table("test_digests").select("part").distinct().collect()} == {"compacted"}
+    assert ids(exact_dedup.keepers(two, index, "two")) == [4, 6] and ids(exact_dedup.keepers(frame(spark, [(8, "ab"), (9, "new")]), index, "three")) == [9]
     index.drop()
+    again = exact_dedup.DigestIndex(spark, "test_digests", 4, str(tmp_path / "digests"))  # another session finds it where it lies
+    assert ids(exact_dedup.keepers(frame(spark, [(10, "new"), (11, "newer")]), again, "four")) == [11]
+    again.compact()
+    assert again.table().count() == 6
+    with pytest.raises(ValueError):
+        exact_dedup.deduplicate(one, again)
+    again.drop()
+
+
+def test_rows_of_derived_tables_are_named_apart(spark, tmp_path):
+    path = str(tmp_path / "lists")
+    spark.createDataFrame([(1, ["alpha", "beta", "alpha"]), (2, ["beta", "gamma", "delta"])], "doc_id long, texts array<string>").coalesce(1).write.parquet(path)
+    plain = spark.read.parquet(path)
+    texts = plain.select("doc_id", F.explode("texts").alias("text"))
+    assert sorted(r.text for r in exact_dedup.keepers(texts).collect()) == ["alpha", "beta", "delta", "gamma"]
+    assert sorted(r.text for r in simhash_dedup.keepers(texts).collect()) == ["alpha", "beta", "delta", "gamma"]
+    flat_path = str(tmp_path / "flat")
+    texts.write.parquet(flat_path)
+    flat_table = spark.read.parquet(flat_path)
+    tables = {
+        "itself": (flat_table, 6), "filtered": (flat_table.where("doc_id = 1").select("text", "doc_id"), 3), "union": (flat_table.union(flat_table), 12), "join": (flat_table.join(flat_table.select(F.col("doc_id").alias("other")), F.lit(True)), 36),
+        "sample": (flat_table.sample(0.9, seed=1), None), "limit": (flat_table.limit(4), 4), "twice": (spark.read.parquet(flat_path, flat_path), 12), "random": (flat_table.where(F.rand(1) < 2), 6)}
+    for name, (df, n) in tables.items():
+        rows = numbered(df)
+        assert rows.count() == rows.select("evq_row").distinct().count() and n in (None, rows.count()), name
+    clash = flat_table.withColumns({"evq_row": F.lit(1), "EVQ_ROW_": F.lit("x"), "_metadata": F.lit(2), "evq_stays": F.lit(3)})
+    for operator in (exact_dedup.keepers, simhash_dedup.keepers, lambda d: simhash_dedup.keepers(d, similar=True)):
+        kept = operator(clash)
+        assert kept.columns == clash.columns and sorted(r.text for r in kept.collect()) == ["alpha", "beta", "delta", "gamma"]
+    assert line_dedup.deduplicated(clash).columns == clash.columns
+    with pytest.raises(ValueError):
+        numbered(clash)
 
 
 def brute_fingerprint(text, size=3):
@@ -230,27 +269,59 @@ def brute_distance(a, b):
 
 def test_edit_distance_in_a_band():
     rng = random.Random(1)
-    for _ in range(2000):
-        a = "".join(rng.choice("abü") for _ in range(rng.randrange(14)))
+    pairs = [("", ""), ("", "ab"), ("abc", "abc")]
+    for _ in range(3000):
+        a = "".join(rng.choice("abü😀") for _ in range(rng.randrange(24)))
         b = list(a)
-        for _ in range(rng.randrange(4)):
+        for _ in range(rng.randrange(10)):
             at = rng.randrange(len(b) + 1)
             b[at:at + rng.randrange(2)] = rng.choice(["", "a", "ü"])
-        b = "".join(b)
-        for most in (0, 1, 2, 3):
-            assert line_dedup.within(a, b, most) == (brute_distance(a, b) <= most)
+        pairs.append((a, "".join(b)))
+    for most in range(9):
+        got = line_dedup.within([a for a, _ in pairs], [b for _, b in pairs], np.full(len(pairs), most))
+        assert got.tolist() == [brute_distance(a, b) <= most for a, b in pairs]
+
+
+def edited(rng, text, edits):
+    t = list(text)
+    for _ in range(edits):
+        at = rng.randrange(len(t) + 1)
+        t[at:at + rng.randrange(2)] = rng.choice(["", "z", "é"])
+    return "".join(t)
+
+
+def test_lines_within_the_threshold_share_a_key():
+    rng = random.Random(3)
+    for n in [*range(10, 60), 83, 84, 99, 109, 110, 111, 149, 150, 151, 199, 203, 255, 301, 352, 399, 400, 405, 479, 481, 700, 2000]:
+        for _ in range(6):
+            a = "".join(rng.choice("abcdefé ") for _ in range(n))
+            b = edited(rng, a, int(line_dedup.threshold(n)))
+            if a == b or brute_distance(a, b) > line_dedup.threshold(min(len(a), len(b))):
+                continue
+            raw = [a.encode(), b.encode()]
+            at = np.cumsum([0, *map(len, raw)])
+            which, key, role, sketch = line_dedup.line_keys(np.frombuffer(b"".join(raw), np.uint8), at[:-1], at[1:])
+            assert any(len(x) for x, _ in line_dedup.meeting(key, which, sketch[which], role)), (a, b)
+
+
+def test_lines_of_a_template_meet_in_tiles(spark, monkeypatch):
+    rows = [(k, f"page {k:04d} of the long report") for k in range(0, 400, 2)] + [(1000, "page 00x1 of the long report")]
+    whole = {frozenset((a, b)) for i, (_, a) in enumerate(rows) for _, b in rows[:i] if brute_distance(a, b) <= 2}
+    for hot in (1 << 15, 40):
+        monkeypatch.setattr(line_dedup, "HOT", hot)
+        monkeypatch.setattr(line_dedup, "TILE", hot // 4)
+        monkeypatch.setattr(line_dedup, "BLOCK_ROWS", 2 * hot)
+        got = line_dedup.classes(frame(spark, rows)).select("doc_id", "links").collect()
+        degree = collections.Counter(x for pair in whole for x in pair)
+        assert {r.doc_id: r.links for r in got} == {i: degree[t] for i, t in rows}
 
 
 def test_line_dedup(spark, odd_rows):
     rng = random.Random(6)
-    base = ["".join(rng.choice("abcdeé ") for _ in range(n)) for n in (9, 10, 11, 15, 19, 20, 21, 22, 25, 40, 90)]
+    base = ["".join(rng.choice("abcdeé ") for _ in range(n)) for n in (9, 10, 11, 15, 19, 20, 21, 22, 25, 40, 90, 151, 260, 420)]
     lines = list(base)
     for text in base * 12:
-        t = list(text)
-        for _ in range(rng.randrange(1, 4)):
-            at = rng.randrange(len(t) + 1)
-            t[at:at + rng.randrange(2)] = rng.choice(["", "z", "é"])
-        lines.append("".join(t))
+        lines.append(edited(rng, text, rng.randrange(1, int(line_dedup.threshold(len(text))) + 3)))
     rng.shuffle(lines)
     rows = [(k, "\n".join(lines[k * 7:k * 7 + 7])) for k in range(len(lines) // 7)] + odd_rows
     got = sorted(line_dedup.classes(frame(spark, rows)).select("doc_id", "number", "class", "links", "kept", "row").collect(), key=lambda r: (r.row.i, r.number))
