@@ -292,7 +292,7 @@ def edited(rng, text, edits):
 
 def test_lines_within_the_threshold_share_a_key():
     rng = random.Random(3)
-    for n in [*range(10, 60), 83, 84, 99, 109, 110, 111, 149, 150, 151, 199, 203, 255, 301, 352, 399, 400, 405, 479, 481, 700, 2000]:
+    for n in [*range(10, 60), 83, 84, 99, 109, 110, 111, 149, 150, 151, 191, 192, 195, 255, 257, 301, 352, 399, 449, 451, 511, 512, 515, 613, 616, 700, 2000]:
         for _ in range(6):
             a = "".join(rng.choice("abcdefé ") for _ in range(n))
             b = edited(rng, a, int(line_dedup.threshold(n)))
