@@ -1,16 +1,18 @@
 """Benchmark decontamination by SimHash over item-sized windows.
 
 An item is its words (runs of ASCII letters, digits and non-ASCII characters, A-Z as a-z) and their five-word shingles, each
-weighted by how often it occurs. Every window of a document that has the length of an item and shares a shingle with an
-item of that length gets a 64-bit SimHash of its shingles; windows that share none have similarity 0 and need none.
-Fingerprints of items are indexed by ``RADIUS + 1`` blocks of bits: two fingerprints within the radius agree on one
-block at least, so looking each block up finds every item within the radius. Candidates within it are verified by the exact
-weighted Jaccard similarity of their shingles (words compared as bytes); 0.8 or more is a leak. The radius is 3.5 standard
-deviations above the distance expected at 0.8.
+weighted by how often it occurs. A window of a document has the length of an item. A similar one shares so many shingles with the
+item that 0.8 of the item's places are known shingles of items of that length; windows with fewer can't be similar to any, and get
+no fingerprint. The others get a 64-bit SimHash of their shingles, from sums that slide along the text. Fingerprints of items are
+indexed by ``RADIUS + 1`` blocks of bits: two fingerprints within the radius agree on one block at least, so looking each block up finds
+every item within the radius. Candidates within it are verified by the exact weighted Jaccard similarity of their shingles (kept up to date along the
+text by hashes, then confirmed on the words' bytes); 0.8 or more is a leak. The radius is 3.5 standard deviations above the
+distance expected at 0.8. Blocks so narrow let most items of a length through: it is the count of known shingles that keeps windows few.
 
 The benchmark is read in blocks of a bounded number of bytes, each broadcast in turn; documents are never shuffled.
 Items under five words are too short to tell from everyday speech and match nothing; null and empty texts match nothing; a
-document shorter than an item is one window. Repeated items are reported each.
+document shorter than an item is one window. Repeated items are reported each. Columns of the documents may have any names, but for
+doc_id and text; null ids are kept as they are.
 """
 
 from __future__ import annotations
@@ -24,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from evq.llm.shared import LOWER, importable, mixed, pieces, span_hashes, spans
+from evq.llm.shared import LOWER, importable, mixed, pieces, spans, word_hashes
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -33,7 +35,7 @@ RADIUS = 20
 BLOCK_BYTES = 16 << 20
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 _PROBE = 20
-_WINDOWS_AT_ONCE = 1 << 11
+_WINDOWS_AT_ONCE = 1 << 15
 
 
 def shingles(words: np.ndarray) -> np.ndarray:
@@ -47,17 +49,60 @@ def shingles(words: np.ndarray) -> np.ndarray:
     return mixed(out)
 
 
-def simhash(hashes: np.ndarray, use: np.ndarray) -> np.ndarray:
-    """Fingerprints of the rows of a matrix of shingle hashes, of those entries that ``use`` marks."""
-    out = np.zeros(len(hashes), np.uint64)
-    for low in range(0, len(hashes), _WINDOWS_AT_ONCE):
-        part, mark = hashes[low:low + _WINDOWS_AT_ONCE], use[low:low + _WINDOWS_AT_ONCE]
-        bits = np.unpackbits(part.astype(">u8").view(np.uint8).reshape(*part.shape, 8), axis=2)
-        ones = np.where(mark[:, :, None], bits, 0).sum(axis=1, dtype=np.int32)
-        out[low:low + len(part)] = np.packbits(2 * ones > mark.sum(axis=1)[:, None], axis=1).view(">u8").reshape(-1)
+def simhash(hashes: np.ndarray) -> np.uint64:
+    """Fingerprint of some shingle hashes."""
+    return sliding_simhash(hashes, np.zeros(1, np.int64), len(hashes))[0]
+
+
+def sliding_simhash(hashes: np.ndarray, begin: np.ndarray, size: int) -> np.ndarray:
+    """Fingerprints of the windows of ``size`` hashes that begin at the places ``begin`` (in order)."""
+    out = np.zeros(len(begin), np.uint64)
+    bits = lambda low, high: np.unpackbits(hashes[low:high].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
+    done = 0
+    while done < len(begin):
+        first = int(begin[done])
+        to = int(np.searchsorted(begin, first + _WINDOWS_AT_ONCE))
+        last = int(begin[to - 1])
+        sums = np.zeros(64, np.int64)
+        for low in range(first, first + size, _WINDOWS_AT_ONCE):
+            sums += bits(low, min(low + _WINDOWS_AT_ONCE, first + size)).sum(axis=0, dtype=np.int64)
+        moves = np.zeros((last - first + 1, 64), np.int64)
+        moves[0] = sums
+        moves[1:] = bits(first + size, last + size).astype(np.int8) - bits(first, last).astype(np.int8)
+        ones = np.cumsum(moves, axis=0)[begin[done:to] - first]
+        out[done:to] = np.packbits(2 * ones > size, axis=1).view(">u8").reshape(-1)
+        done = to
     return out
 
 
+def needed(size: int) -> int:
+    """How many shingles a window shares at least with a similar item of ``size`` shingles."""
+    return -(-4 * size // 5)
+
+
+def dense_windows(hits: np.ndarray, low: np.ndarray, high: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Begin, length in shingles, and a hit inside, of every window of ``n`` words that holds enough of the shingle places ``hits``.
+
+    ``low`` and ``high``: for each hit, where the words of its text begin and end. A shorter text is one window.
+    """
+    size, need = n - SHINGLE + 1, needed(n - SHINGLE + 1)
+    first = np.arange(len(hits) - need + 1)
+    if not len(first):
+        return (np.zeros(0, np.int64),) * 3
+    a, b = hits[first], hits[first + need - 1]
+    ok = (low[first] == low[first + need - 1]) & (b - a < size)
+    a, b, bottom, top, first = a[ok], b[ok], low[first][ok], high[first][ok], first[ok]
+    begin = np.maximum(bottom, b - size + 1)
+    end = np.minimum(a, np.maximum(bottom, top - n))  # of the begins, inclusive
+    short = top - bottom < n
+    begin, end = np.where(short, bottom, np.minimum(begin, end)), np.where(short, bottom, end)
+    many = end - begin + 1
+    begin = np.repeat(begin, many) + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
+    begin, index = np.unique(begin, return_index=True)
+    some = np.repeat(first, many)[index]
+    return begin, np.minimum(begin + n, high[some]) - begin - SHINGLE + 1, some
+
+
 def weighted_jaccard(a: list[bytes], b: list[bytes]) -> float:
     """Of the five-word shingles of two sequences of words, each weighted by its number of occurrences."""
     x, y = (Counter(tuple(w[i:i + SHINGLE]) for i in range(len(w) - SHINGLE + 1)) for w in (a, b))
@@ -97,19 +142,20 @@ class Blocks:
 
 class Benchmark:
     def __init__(self, ids: list[int], texts: list[str]):
-        self.ids, self.words, lengths, prints, own = [], [], [], [], {}
+        self.ids, self.words, self.counts, lengths, prints, own = [], [], [], [], [], {}
         for k, text in zip(ids, texts, strict=True):
             data = LOWER[np.frombuffer((text or "").encode(), np.uint8)]
             starts, ends, _ = spans(data, np.array([0, len(data)]), "alnum")
             if len(starts) < SHINGLE:
                 continue
-            hashes = shingles(span_hashes(data, starts, ends))
-            for h in set(hashes.tolist()):
+            hashes = shingles(word_hashes(data, starts, ends))
+            self.counts.append(np.unique(hashes, return_counts=True))
+            for h in self.counts[-1][0].tolist():
                 own.setdefault(h, set()).add(len(starts))
             self.ids.append(k)
             self.words.append([bytes(data[s:e]) for s, e in zip(starts, ends, strict=True)])
             lengths.append(len(starts))
-            prints.append(simhash(hashes[None, :], np.ones((1, len(hashes)), bool))[0])
+            prints.append(simhash(hashes))
         lengths = np.array(lengths, np.int64)
         self.keys = np.array(sorted(own), np.uint64)
         self.lengths = [sorted(own[k]) for k in self.keys.tolist()]
@@ -123,7 +169,7 @@ class Benchmark:
         starts, ends, words_at = spans(data, at, "alnum")
         if len(starts) < SHINGLE or not len(self.keys):
             return []
-        hashes = shingles(span_hashes(data, starts, ends))
+        hashes = shingles(word_hashes(data, starts, ends))
         hit = np.flatnonzero(self.probe[(hashes >> np.uint64(64 - _PROBE)).astype(np.int64)])
         where = np.minimum(np.searchsorted(self.keys, hashes[hit]), len(self.keys) - 1)
         ok = self.keys[where] == hashes[hit]
@@ -137,26 +183,57 @@ class Benchmark:
                 by_length.setdefault(n, []).append(j)
         best: dict[tuple[int, int], tuple[float, int, int]] = {}
         for n, js in by_length.items():
+            t = own[js]
+            begin, size, some = dense_windows(hit[js], words_at[t], words_at[t + 1], n)
+            if not len(begin):
+                continue
             items, blocks = self.by_length[n]
-            p, t = hit[js], own[js]
-            low, high = words_at[t], words_at[t + 1]
-            begin = p[:, None] - np.arange(n - SHINGLE + 1)[None, :]
-            begin = np.clip(begin, low[:, None], np.maximum(low, high - n)[:, None])
-            begin, index = np.unique(begin.ravel(), return_index=True)
-            text = np.repeat(t, n - SHINGLE + 1)[index]
-            stop = np.minimum(begin + n, words_at[text + 1])
-            place = begin[:, None] + np.arange(n - SHINGLE + 1)[None, :]
-            use = place + SHINGLE <= stop[:, None]
-            prints = simhash(hashes[np.minimum(place, len(hashes) - 1)], use)
-            for q, i in zip(*(x.tolist() for x in blocks.within(prints)), strict=True):
-                b, e, item = int(begin[q]), int(stop[q]), int(items[i])
-                window = [bytes(data[starts[k]:ends[k]]) for k in range(b, e)]
-                similar = weighted_jaccard(window, self.words[item])
-                key = int(text[q]), item
-                if similar >= SIMILARITY and similar > best.get(key, (0.0,))[0]:
-                    best[key] = similar, b - int(words_at[text[q]]), int(np.bitwise_count(prints[q] ^ blocks.prints[i]))
+            prints, text = np.zeros(len(begin), np.uint64), t[some]
+            for m in np.unique(size).tolist():  # of short texts
+                mine = np.flatnonzero(size == m)
+                prints[mine] = sliding_simhash(hashes, begin[mine], m)
+            query, item = blocks.within(prints)
+            order = np.lexsort((query, text[query], item))
+            query, item = query[order], item[order]
+            edge = np.flatnonzero(np.r_[True, (item[1:] != item[:-1]) | (text[query[1:]] != text[query[:-1]])]) if len(query) else []
+            for low, high in zip(edge, [*edge[1:], len(query)], strict=True):
+                mine, which = query[low:high], int(items[item[low]])
+                similar = self.similarities(hashes, begin[mine], size[mine], which)
+                for k in np.argsort(-similar, kind="stable").tolist():
+                    if similar[k] < SIMILARITY - 1e-12:
+                        break
+                    q = int(mine[k])
+                    b, e = int(begin[q]), int(begin[q] + size[q] + SHINGLE - 1)
+                    exact = weighted_jaccard([bytes(data[starts[i]:ends[i]]) for i in range(b, e)], self.words[which])
+                    if exact >= SIMILARITY:
+                        best[int(text[q]), which] = exact, b - int(words_at[text[q]]), int(np.bitwise_count(prints[q] ^ blocks.prints[item[low]]))
+                        break
         return [(t, self.ids[item], *found) for (t, item), found in sorted(best.items())]
 
+    def similarities(self, hashes: np.ndarray, begin: np.ndarray, size: np.ndarray, item: int) -> np.ndarray:
+        """Weighted Jaccard similarity of an item and windows of one text, whose shared shingles are counted while they slide."""
+        keys, count = self.counts[item]
+        total, first, last = int(count.sum()), int(begin[0]), int((begin + size).max())
+        part = hashes[first:last]
+        where = np.minimum(np.searchsorted(keys, part), len(keys) - 1)
+        known = np.where(keys[where] == part, where, -1).tolist()
+        count, seen, shared, out = count.tolist(), [0] * len(keys), 0, np.zeros(len(begin))
+        low = high = 0
+        for j, (b, s) in enumerate(zip((begin - first).tolist(), size.tolist(), strict=True)):
+            while low < b:
+                if low < high and (k := known[low]) >= 0:
+                    seen[k] -= 1
+                    shared -= seen[k] < count[k]
+                low += 1
+            high = max(high, b)
+            while high < b + s:
+                if (k := known[high]) >= 0:
+                    shared += seen[k] < count[k]
+                    seen[k] += 1
+                high += 1
+            out[j] = shared / (total + s - shared)
+        return out
+
 
 def benchmark_blocks(benchmark: DataFrame, most: int = BLOCK_BYTES) -> Iterator[Benchmark]:
     """The benchmark in parts of about ``most`` bytes (one item at least), by a hash of the item."""

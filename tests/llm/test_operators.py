@@ -257,6 +257,26 @@ def test_blocks_find_everything_within_the_radius():
     assert set(zip(q.tolist(), i.tolist())) == want
 
 
+def test_long_items_and_many_items_of_a_length(spark):
+    rng = random.Random(21)
+    words = [f"w{k}" for k in range(4000)]
+    items = [rng.choices(words, k=40) for _ in range(2000)] + [rng.choices(words, k=6000)]
+    held = decontamination.Benchmark(list(range(2001)), [" ".join(i) for i in items])
+    asked = []
+    within = decontamination.Blocks.within
+    decontamination.Blocks.within = lambda self, x: (asked.append(len(x)), within(self, x))[1]
+    try:
+        docs = [" ".join(rng.choices(words, k=300) + items[k] + rng.choices(words, k=300)) for k in range(0, 2000, 100)] + [" ".join(rng.choices(words, k=50) + items[2000][:2990] + ["other"] + items[2000][2991:] + rng.choices(words, k=50))]
+        docs.append(" ".join(sum((items[k][:20] for k in range(100)), [])))  # many shingles of items, no item
+        at = np.cumsum([0, *(len(d) for d in docs)])
+        got = held.leaks(np.frombuffer("".join(docs).encode(), np.uint8), at)
+    finally:
+        decontamination.Blocks.within = within
+    assert {(t, i) for t, i, *_ in got} == {(k // 100, k) for k in range(0, 2000, 100)} | {(20, 2000)}
+    words_in = sum(len(d.split()) for d in docs)
+    assert sum(asked) * 10 < words_in * 2  # windows that get a fingerprint, of those of either length
+
+
 def brute_distance(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):
