@@ -24,6 +24,8 @@ from evq.llm.shared import importable
 
 #: Distinct words that a Python worker remembers.
 REMEMBERED = 400_000
+#: Their characters.
+REMEMBERED_CHARACTERS = 8_000_000
 #: Characters of text that are encoded together.
 CHARACTERS = 1 << 20
 #: How the vocabulary's pre-tokenizer splits text (fixed value).
@@ -60,11 +62,13 @@ class ByteCodec:
             self.bytes[k] = token.encode()
         self.at_special = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
         self.any, self.ascii = regex.compile(PATTERN.replace(r"\s", r"\p{White_Space}").replace(r"\S", r"\P{White_Space}")), re.compile(_ASCII)
+        self.mark = "<" if all("<" in t for t in self.special) else ""  # what a text with special tokens has
         self.known: dict[str, tuple[int, str, bytes]] = {}
+        self.held = 0
 
     def split(self, text: str) -> list[str]:
         find = self.ascii.findall if text.isascii() else self.any.findall
-        if not self.at_special or "<" not in text:
+        if not self.at_special or self.mark not in text:
             return find(text)
         return [w for part in self.at_special.split(text) for w in ([part] if part in self.special else find(part))]
 
@@ -80,9 +84,11 @@ class ByteCodec:
 
     def learn(self, words: set[str]) -> None:
         """Encodes the words that aren't remembered; of each, its number of ids, the ids as text, and the bytes they stand for."""
-        if len(self.known) > REMEMBERED:
+        if len(self.known) > REMEMBERED or self.held > REMEMBERED_CHARACTERS:
             self.known.clear()
+            self.held = 0
         new = [w for w in words if w not in self.known]
+        self.held += sum(map(len, new))
         for w, ids in zip(new, self.encode_words(new), strict=True):
             listed = ids.tolist()
             self.known[w] = len(listed), ",".join(map(str, listed)), self.decode_bytes(listed)

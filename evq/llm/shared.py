@@ -111,8 +111,8 @@ def numbered(docs: DataFrame, name: str = "evq_row") -> DataFrame:
 # --- folds ----------------------------------------------------------------------------------------------------------
 
 def fold(doc_id: Column, folds: int) -> Column:
-    """crc32 of the id as text, modulo ``folds``."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % F.lit(folds)
+    """crc32 of the id as text, modulo ``folds``; a null id is the empty text."""
+    return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % F.lit(folds)
 
 
 # --- texts as flat arrays -------------------------------------------------------------------------------------------

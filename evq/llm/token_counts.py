@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from evq.llm.bpe import Merges, merge
-from evq.llm.bpe_codec import REMEMBERED, some_at_once
+from evq.llm.bpe_codec import REMEMBERED, REMEMBERED_CHARACTERS, some_at_once
 from evq.llm.shared import importable
 
 MARKER = "▁"
@@ -49,6 +49,7 @@ class PieceCounter:
         self.table = Merges([self.symbol[a] for a, *_ in rows], [self.symbol[b] for _, b, *_ in rows], [r for *_, r, _ in rows], [self.symbol[p] for *_, p in rows])
         self.n_pieces = len(scores)
         self.known: dict[str, int] = {}
+        self.held = 0
 
     def _symbols(self, piece: str) -> dict[str, int]:
         for c in piece:  # characters that are no pieces by themselves still take part in merges
@@ -71,9 +72,11 @@ class PieceCounter:
 
     def count(self, texts: list[str]) -> list[int]:
         split = [self.words.findall(self.prefix + t.replace(" ", MARKER)) if t else [] for t in texts]
-        if len(self.known) > REMEMBERED:
+        if len(self.known) > REMEMBERED or self.held > REMEMBERED_CHARACTERS:
             self.known.clear()
+            self.held = 0
         new = list({w for s in split for w in s} - self.known.keys())
+        self.held += sum(map(len, new))
         self.known.update(zip(new, self.count_words(new).tolist(), strict=True))
         return [sum(map(self.known.__getitem__, s)) for s in split]
 

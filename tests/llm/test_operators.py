@@ -439,11 +439,11 @@ def test_quality_rules(spark, odd_rows):
     assert {r.score for r in quality_rules.scored(docs, quality_rules.trained(docs, labels.limit(0))).collect()} == {0.5}
 
 
-def test_suffix_tree_base_scores_and_probabilities(spark, odd_rows):
+def test_suffix_tree_base_scores_and_probabilities(spark, odd_rows, monkeypatch):
     rng = random.Random(12)
     rows = odd_rows + [(300 + k, "alpha beta gamma " * rng.randrange(1, 6) + prose(rng, 10)) for k in range(60)]
-    train = lambda i: i is not None and zlib.crc32(str(i).encode()) % 7 != 2
-    marked = F.coalesce(fold(F.col("doc_id"), 7) != 2, F.lit(False))
+    train = lambda i: zlib.crc32(b"" if i is None else str(i).encode()) % 7 != 2
+    marked = fold(F.col("doc_id"), 7) != 2
     got = suffix_tree_lm.scored(frame(spark, rows), marked).collect()
     tokens = {(i, t): (t or "").encode().lower().split() + [None] for i, t in rows}
     counts = collections.Counter()
@@ -454,7 +454,13 @@ def test_suffix_tree_base_scores_and_probabilities(spark, odd_rows):
     want = collections.Counter((i, len(w := tokens[i, t]), sum(counts[x] > 0 for x in w), total, round(sum(math.log10((counts[x] + 1) / (total + distinct + 1)) for x in w), 6)) for i, t in rows)
     assert collections.Counter((r.doc_id, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 6)) for r in got) == want
     assert sum(r.score for r in got) > sum(r.base_score for r in got)
-    tree, _ = suffix_tree_lm.trained(frame(spark, rows).where(marked))
+    model = suffix_tree_lm.trained(frame(spark, rows).where(marked))
+    tree = model.tree(0)
+    assert model.parts == 1
+    keyed = lambda found: sorted((r.doc_id or -1, r.n_tokens, round(r.base_score, 6), round(r.score, 6)) for r in found)
+    monkeypatch.setattr(suffix_tree_lm, "PART_PAIRS", model.pairs.count() // 3)
+    assert suffix_tree_lm.trained(frame(spark, rows).where(marked)).parts > 2
+    assert keyed(suffix_tree_lm.scored(frame(spark, rows), marked).collect()) == keyed(got)  # parts score as the whole does
     assert len(tree.levels[0].contexts)
     words = tree.words
     for state in range(len(tree.levels[0].contexts)):  # shares of all symbols, and of unseen words, sum to one
@@ -469,7 +475,7 @@ def test_frequent_pairs_are_exact(spark, monkeypatch):
     texts = [" ".join(rng.choice("abcdefgh") for _ in range(rng.randrange(1, 60))) for _ in range(400)]
     monkeypatch.setattr(suffix_tree_lm, "BLOCK", 1500)
     df = spark.createDataFrame([(t,) for t in texts], "text string").repartition(3)
-    tree, _ = suffix_tree_lm.trained(df)
+    tree = suffix_tree_lm.trained(df).tree(0)
     got = {(r.depth, r.context, r.symbol): r.c for r in suffix_tree_lm.frequent_pairs(df, tree.words, 60.0).collect()}
     ids = {h: k for k, h in enumerate(tree.words.hashes.tolist())}
     name = lambda w: tree.words.end if w is None else ids[int(hash_of([w.encode()]).view(np.int64)[0])]
@@ -561,3 +567,51 @@ def test_pipeline_stages_take_effect(spark, sf):
     items = [r.text.lower() for r in contracts.table(spark, sf, "benchmark").collect()]
     assert not any(i in t.lower() for i in items for t in texts)
     assert corpus_pipeline.run(spark, sf).count() == n
+
+
+def test_contract_queries(spark, sf):
+    docs = [(r.doc_id, r.text) for r in contracts.table(spark, sf, "documents").collect()]
+    texts = dict(docs)
+    fold_of = lambda i, n: zlib.crc32(str(i).encode()) % n
+    got = {name: query(spark, sf).collect() for name, query in contracts.QUERIES.items()}
+    for name, rows in got.items():
+        if name != "op1_decontamination":
+            assert sorted(r.doc_id for r in rows) == sorted(texts), name
+    for name, folds, out, threshold in (("op2_quality_rules", 5, 0, 0.3), ("op6_toxicity", 3, 1, 0.7)):
+        for r in got[name]:
+            assert r.held_out is (fold_of(r.doc_id, folds) == out) and 0 <= r.score <= 1 and r.predicted == int(r.score >= threshold)
+    prints = {i: brute_fingerprint(t) for i, t in docs}
+    root = {}
+    for i in sorted(prints):
+        near = [r for j, r in root.items() if (prints[i] ^ prints[j]).bit_count() <= 3]
+        low = min([i, *near])
+        root = {j: low if r in near else r for j, r in root.items()} | {i: low}
+    assert {r.doc_id: (r.fingerprint, r.component_id) for r in got["op3_simhash_near_dedup"]} == {i: (f"{prints[i]:016x}", root[i]) for i in prints}
+    assert all(r.n_kept <= r.n_lines == len(r.classes) == (texts[r.doc_id] or "").count("\n") + 1 for r in got["op5_line_dedup"])
+    assert all(set(filter(None, r.base_labels.split(","))) <= set(r.labels.split(",")) and (r.first_word is None) == (r.n_base == 0) for r in got["op7_license_scan"])
+    assert all(r.n_bytes == len((texts[r.doc_id] or "").encode()) and r.over_limit == (r.n_tokens > 4096) for r in got["op8_token_counts"])
+    strip = str.maketrans("", "", " \t\n\x0b\x0c\r")
+    groups = collections.defaultdict(list)
+    for i, t in docs:
+        groups[(t or "").translate(strip)].append((-len(t or ""), i))
+    for r in got["op9_exact_dedup"]:
+        same = groups[key := (texts[r.doc_id] or "").translate(strip)]
+        assert (r.keep_id, r.group_size, r.kept, r.text_sha256) == (min(same)[1], len(same), r.doc_id == min(same)[1], hashlib.sha256(key.encode()).hexdigest())
+    train = [w for i, t in docs if fold_of(i, 7) != 2 for w in [*(t or "").encode().lower().split(), None]]
+    counts = collections.Counter(train)
+    for r in got["op10_suffix_tree_lm"]:
+        tokens = [*(texts[r.doc_id] or "").encode().lower().split(), None]
+        assert (r.held_out, r.n_tokens, r.n_known, r.train_tokens) == (fold_of(r.doc_id, 7) == 2, len(tokens), sum(w in counts for w in tokens), len(train))
+        assert abs(r.base_score - sum(math.log10((counts[w] + 1) / (len(train) + len(counts) + 1)) for w in tokens)) < 1e-6
+    item = {r.item_id: r.text for r in contracts.table(spark, sf, "benchmark").collect()}
+    words = lambda t: "".join(c.lower() if c.isascii() and c.isalnum() or ord(c) > 127 else " " for c in t or "").encode().split()
+    want = set()
+    for i, t in docs:
+        a, shingles = words(t), None
+        for k, text in item.items():
+            b = words(text)
+            known = {tuple(b[j:j + 5]) for j in range(len(b) - 4)}
+            shingles = shingles or [tuple(a[j:j + 5]) for j in range(len(a) - 4)]
+            if known and not known.isdisjoint(shingles) and max((decontamination.weighted_jaccard(a[j:j + len(b)], b) for j in range(max(1, len(a) - len(b) + 1))), default=0) >= 0.8:
+                want.add((i, k))
+    assert {(r.doc_id, r.item_id) for r in got["op1_decontamination"]} == want
