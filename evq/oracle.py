@@ -4,8 +4,6 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from evq import query as Q
-
 _EVENTS = """ev AS (
   SELECT row_number() OVER (ORDER BY ts, event_id) AS seq, event_type AS typ, json_extract_string(props, '$.k') AS vol,
          CAST(CAST(floor(value) AS BIGINT) AS VARCHAR) AS px, CAST(CAST(floor(value / 50) AS BIGINT) AS VARCHAR) AS band FROM events)"""
@@ -100,16 +98,42 @@ def compacted(name: str) -> str:
     return f"WITH {ctes}, {_cells(attributes)}, {_ALPHABET}, small AS (SELECT stream_id, pos, {kept} FROM db) SELECT stream_id, CAST(pos AS BIGINT) AS pos, {', '.join(attributes)} FROM small WHERE coalesce({', '.join(attributes)}) IS NOT NULL"
 
 
-def supports(name: str, queries: Sequence[str]) -> str:
-    ctes, attributes = DATABASES[name]
-    literal = lambda v: "'" + v.replace("'", "''") + "'"
-    parts = [f"SELECT {literal(t)} AS query, count(*) AS support FROM ({Q.to_sql(Q.parse(t), attributes, 'db', literal=literal)})" for t in queries]
-    return f"WITH {ctes} SELECT query, support, support = (SELECT count(DISTINCT stream_id) FROM db) AS supported FROM ({' UNION ALL '.join(parts)})"
+#: By database and query: the same condition written by hand, independent of the library's own SQL.
+BY_HAND: dict[str, dict[str, str]] = {
+    "conv": {
+        "(user)": "SELECT stream_id FROM db WHERE role = 'user'",
+        "(user);(assistant)": "SELECT stream_id FROM db GROUP BY stream_id HAVING min(pos) FILTER (role = 'user') < max(pos) FILTER (role = 'assistant')",
+        "(assistant);(user);(assistant)": "SELECT u.stream_id FROM db u WHERE u.role = 'user' AND EXISTS (FROM db a WHERE a.stream_id = u.stream_id AND a.role = 'assistant' AND a.pos < u.pos) AND EXISTS (FROM db a WHERE a.stream_id = u.stream_id AND a.role = 'assistant' AND a.pos > u.pos)",
+        "(x0);(x0)": "SELECT stream_id FROM db WHERE role IS NOT NULL GROUP BY stream_id, role HAVING count(*) > 1",
+        "(x0);(x1);(x0);(x1)": "SELECT a.stream_id FROM db a JOIN db b ON a.stream_id = b.stream_id AND a.pos < b.pos JOIN db c ON b.stream_id = c.stream_id AND b.pos < c.pos AND c.role = a.role JOIN db d ON c.stream_id = d.stream_id AND c.pos < d.pos AND d.role = b.role",
+        "(user);(x0);(x0)": "SELECT r.stream_id FROM db r JOIN (SELECT stream_id, min(pos) AS p FROM db WHERE role = 'user' GROUP BY 1) u USING (stream_id) WHERE r.pos > u.p AND r.role IS NOT NULL GROUP BY r.stream_id, r.role HAVING count(*) > 1"},
+    "f1": {
+        "(purchase,_,_)": "SELECT stream_id FROM db WHERE typ = 'purchase'",
+        "(x0,_,_);(x0,_,_)": "SELECT stream_id FROM db WHERE typ IS NOT NULL GROUP BY stream_id, typ HAVING count(*) > 1",
+        "(click,x0,_);(_,x0,_)": "SELECT stream_id FROM db WHERE vol IS NOT NULL GROUP BY stream_id, vol HAVING min(pos) FILTER (typ = 'click') < max(pos)",
+        "(x0,_,x1);(x0,_,x1)": "SELECT stream_id FROM db WHERE typ IS NOT NULL AND band IS NOT NULL GROUP BY stream_id, typ, band HAVING count(*) > 1",
+        "(view,_,_);(x0,_,_);(x0,_,_);(click,_,_)": "SELECT m.stream_id FROM db m JOIN (SELECT stream_id, min(pos) FILTER (typ = 'view') AS low, max(pos) FILTER (typ = 'click') AS high FROM db GROUP BY 1) e USING (stream_id) WHERE m.pos > low AND m.pos < high AND m.typ IS NOT NULL GROUP BY m.stream_id, m.typ HAVING count(*) > 1"},
+    "g1": {
+        "(_,x0,_,_);(_,x0,_,_)": "SELECT stream_id FROM db WHERE machine IS NOT NULL GROUP BY stream_id, machine HAVING count(*) > 1",
+        "(x0,_,R,_);(x0,_,A,_)": "SELECT stream_id FROM db WHERE job IS NOT NULL GROUP BY stream_id, job HAVING min(pos) FILTER (status = 'R') < max(pos) FILTER (status = 'A')",
+        "(_,_,N,1)": "SELECT stream_id FROM db WHERE status = 'N' AND prio = '1'",
+        "(_,_,x0,x1);(_,_,x0,x1)": "SELECT stream_id FROM db WHERE status IS NOT NULL AND prio IS NOT NULL GROUP BY stream_id, status, prio HAVING count(*) > 1"},
+    "docs": {
+        "(en,1,_)": "SELECT stream_id FROM db WHERE lang = 'en' AND quality = '1'",
+        "(x0,_,0);(x0,_,0)": "SELECT stream_id FROM db WHERE lang IS NOT NULL AND toxic = '0' GROUP BY stream_id, lang HAVING count(*) > 1",
+        "(_,x0,_);(_,x0,_);(fr,_,_)": "SELECT f.stream_id FROM db f JOIN db q ON q.stream_id = f.stream_id AND q.pos < f.pos WHERE f.lang = 'fr' AND q.quality IS NOT NULL GROUP BY f.stream_id, f.pos, q.quality HAVING count(*) > 1"},
+}
+#: Every match of (user);(x0);(x0), and the earliest ends of (user);(assistant), likewise by hand.
+USER_THEN_SAME = f"""WITH {DATABASES['conv'][0]} SELECT u.stream_id, u.pos AS p0, first.pos AS p1, again.pos AS p2 FROM (SELECT * FROM db WHERE role = 'user') u
+JOIN db first ON first.stream_id = u.stream_id AND u.pos < first.pos JOIN db again ON again.stream_id = u.stream_id AND first.pos < again.pos AND again.role = first.role"""
+ENDS_OF_ANSWERS = f"""WITH {DATABASES['conv'][0]}, asked AS (SELECT stream_id, min(pos) AS p FROM db WHERE role = 'user' GROUP BY stream_id)
+SELECT '(user);(assistant)' AS query, stream_id, CAST(min(pos) AS BIGINT) AS end_pos FROM db JOIN asked USING (stream_id) WHERE role = 'assistant' AND pos > p GROUP BY stream_id"""
 
 
-def matches(name: str, text: str) -> str:
-    ctes, attributes = DATABASES[name]
-    return f"WITH {ctes} {Q.to_sql(Q.parse(text), attributes, 'db', distinct_streams=False)}"
+def supports(name: str, queries: Sequence[str]) -> str:
+    literal = lambda v: "'" + v.replace("'", "''") + "'"
+    parts = [f"SELECT {literal(t)} AS query, count(DISTINCT stream_id) AS support FROM ({BY_HAND[name][t]})" for t in queries]
+    return f"WITH {DATABASES[name][0]} SELECT query, support, support = (SELECT count(DISTINCT stream_id) FROM db) AS supported FROM ({' UNION ALL '.join(parts)})"
 
 
 def _quoted(v: str) -> str:
@@ -146,7 +170,7 @@ one AS (SELECT DISTINCT x.stream_id, {', '.join(f'o{i} AS l{i}, CAST(NULL AS VAR
 supported AS (SELECT {columns} FROM (SELECT * FROM two WHERE {filled('l')} AND {filled('r')} UNION ALL SELECT * FROM one WHERE {filled('l')}) WHERE {keep} GROUP BY ALL HAVING count(*) = (SELECT count(DISTINCT stream_id) FROM db)),
 answer AS (SELECT p.* FROM supported p {strict})
 SELECT {text('l')} || coalesce(';' || {text('r')}, '') AS query, CASE WHEN ({kinds}) AND ({constants}) THEN 'mixed' WHEN {kinds} THEN 'pattern' ELSE 'type' END AS kind,
-  CAST(CASE WHEN r0 IS NULL THEN 1 ELSE 2 END AS INT) AS n_terms, (SELECT count(DISTINCT stream_id) FROM db) AS support, true AS complete FROM answer"""
+  CAST(CASE WHEN r0 IS NULL THEN 1 ELSE 2 END AS INT) AS n_terms, (SELECT count(DISTINCT stream_id) FROM db) AS support, true AS complete, true AS bounded FROM answer"""
 
 
 def two_terms(name: str, emit: str = "descriptive", language: str = "all") -> str:

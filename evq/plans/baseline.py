@@ -54,7 +54,7 @@ def has_constants(q: Query) -> bool:
     return all(any(isinstance(s, str) for s in t) for t in q)
 
 
-def prior(db: StreamDB, mode: str = "extended", max_terms: int | None = None, parallel: str = "auto", candidates: int | None = None, seconds: float | None = None) -> tuple[list[Query], Engine, bool]:
+def prior(db: StreamDB, mode: str = "extended", max_terms: int | None = None, parallel: str = "auto", candidates: int | None = None, seconds: float | None = None, engine: Engine | None = None) -> tuple[list[Query], Engine, bool]:
     """The strictest queries by enumerating the shortest stream's readings, with all of its values, and testing each from scratch.
 
     extended covers the whole query model. lossy (and default, the same restriction) has no term without a constant: it
@@ -62,7 +62,7 @@ def prior(db: StreamDB, mode: str = "extended", max_terms: int | None = None, pa
     """
     if mode not in ("extended", "lossy", "default"):
         raise ValueError("mode is extended, lossy or default")
-    engine = Engine(db, max_terms, parallel, remember=False, candidates=candidates, seconds=seconds)
+    engine = engine or Engine(db, max_terms, parallel, remember=False, candidates=candidates, seconds=seconds)
     if not engine.n_streams:
         return [], engine, True
     room = engine.problem.max_terms
@@ -84,13 +84,13 @@ def prior(db: StreamDB, mode: str = "extended", max_terms: int | None = None, pa
                     batch = []
         good += engine.filter(batch)
     except OverBudget:
-        complete = False
+        complete, good = False, list(engine.supported - {()})
     return sorted(strictest(good), key=Q.format), engine, complete
 
 
 def prior_frame(db: StreamDB, mode: str = "extended", **options) -> DataFrame:
     found, engine, complete = prior(db, mode, **options)
-    return result(db.spark, found, engine.n_streams, complete)
+    return result(db.spark, found, engine.n_streams, complete, engine.bounded)
 
 
 def brute_force(db: StreamDB, max_terms: int | None = None) -> set[Query]:

@@ -47,6 +47,7 @@ class Discovery:
     complete: bool
     counters: dict[str, int] = field(default_factory=dict)
     seconds: float = 0.0
+    bounded: bool = False
 
     def queries(self, emit: str = "descriptive") -> list[Query]:
         """supported: all; leaves: those without a supported child; descriptive: the strictest."""
@@ -144,7 +145,7 @@ def _down(engine: Engine, strategy: str, construction: str, only: list[int], mer
 
 def discover(db: StreamDB, direction: str = "up", strategy: str = "dfs", construction: str = "unified", attributes: str = "joint", *, max_terms: int | None = None,
              parallel: str = "auto", remember: bool = True, merge: str = "stepwise", candidates: int | None = None, seconds: float | None = None, var_bound: str = "repeats", engine: Engine | None = None) -> Discovery:
-    """``engine``: one made for this database before, whose options then count. ``var_bound``: variables of an attribute are bounded by what repeats in every stream, or only by half the shortest length. ``max_terms`` bounds the answer to shorter queries; ``candidates`` and ``seconds`` stop a run, which is then not complete.
+    """``engine``: one made for this database before, whose options then count. ``var_bound``: variables of an attribute are bounded by what repeats in every stream, or only by half the shortest length. ``max_terms`` bounds the answer to shorter queries; ``candidates`` and ``seconds`` end a run, which then has what it found so far and is not complete.
 
     parallel: search sends the database (checked to be small) to tasks that share the candidates; data sends candidates to the
     packed streams wherever they are; driver needs no job at all; auto picks one of the first two by size.
@@ -174,21 +175,26 @@ def discover(db: StreamDB, direction: str = "up", strategy: str = "dfs", constru
                 rest = lambda q, b=before: blanked(q, lambda _, k: k not in b)
                 found = _merged(engine, [found, single[j]], [rest, lambda q, j=j: attr_part(q, j)], sorted(done), merge)
             leaves = _leaves(engine, found)
-    except OverBudget:
-        complete = False
-    counters = {"candidates": engine.tested, "past_pilots": engine.past_pilots, "jobs": engine.jobs, "bindings": sum(x.tested for x in [*engine.pilot.built, *engine.problem.built]), "streams": engine.n_streams, "supported": len(found - {()})}
+    except OverBudget:  # what is known to be supported so far
+        complete, found = False, set(engine.supported)
+        leaves = _leaves(engine, found)
+    counters = {"candidates": engine.tested, "past_pilots": engine.past_pilots, "jobs": engine.jobs, "bindings": engine.bindings, "streams": engine.n_streams, "supported": len(found - {()})}
     if not engine.n_streams:
         found = leaves = set()
-    return Discovery(found, leaves, complete, counters, time.monotonic() - began)
+    return Discovery(found, leaves, complete, counters, time.monotonic() - began, engine.bounded)
 
 
 def run(db: StreamDB, variant: str = "dfs_joint", emit: str = "descriptive", **options) -> DataFrame:
-    """(query, kind, n_terms, support, complete) by a named variant (``VARIANTS``, ``ABLATIONS``, or down_ before any of these)."""
+    """(query, kind, n_terms, support, complete, bounded) by a named variant (``VARIANTS``, ``ABLATIONS``, or down_ before any of these).
+
+    A run that ends at its budget gives what it has found to be supported by then (the strictest of it), or a row with the empty query if that is nothing.
+    """
     direction, name = ("down", variant.removeprefix("down_")) if variant.startswith("down_") else ("up", variant)
     strategy, construction, attributes = (VARIANTS | ABLATIONS)[name]
     found = discover(db, direction, strategy, construction, attributes, **options)
-    return result(db.spark, found.queries(emit), found.counters["streams"], found.complete)
+    queries = found.queries(emit)
+    return result(db.spark, queries if queries or found.complete else [()], found.counters["streams"], found.complete, found.bounded)
 
 
-def frame(db: StreamDB, queries: Iterable[Query], support: int) -> DataFrame:
-    return result(db.spark, sorted(queries, key=Q.format), support)
+def frame(db: StreamDB, queries: Iterable[Query], support: int, bounded: bool = True) -> DataFrame:
+    return result(db.spark, sorted(queries, key=Q.format), support, bounded=bounded)

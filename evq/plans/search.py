@@ -23,6 +23,8 @@ from evq.stream import Stream
 SENT_CELLS = 500_000
 #: Streams that reject candidates before any job starts.
 PILOTS = 3
+#: Candidates that are sent to the packed streams at once.
+WAVE = 50_000
 #: Queries that a task explores before it hands its open ones back to be dealt anew.
 NODES_A_TASK = 20_000
 
@@ -87,8 +89,8 @@ class Engine:
         fits = (size["n"] or 0) * len(self.attributes) <= SENT_CELLS
         if parallel == "auto":
             parallel = "search" if fits else "data"
-        if parallel == "search" and not fits:
-            raise ValueError(f"over {SENT_CELLS} cells are too many to send to every task; use parallel='data'")
+        if parallel in ("search", "driver") and not fits:
+            raise ValueError(f"over {SENT_CELLS} cells are too many to send to every task or to the driver; use parallel='data'")
         self.parallel = parallel
         rows = (self.packed.orderBy("n", "stream_id") if parallel in ("search", "driver") else pilots).select("stream_id", "events").collect()
         self.first_id = rows[0]["stream_id"] if rows else None
@@ -96,7 +98,9 @@ class Engine:
         self.problem = Problem(streams, values, [int(most.get(a, 0)) for a in self.attributes], cap, remember)
         self.pilot = Problem(streams[:PILOTS], values, self.problem.max_vars, cap, remember)
         self.sent = self.spark.sparkContext.broadcast(self.problem) if parallel == "search" else None
-        self.tested = self.past_pilots = self.jobs = 0
+        self.tested = self.past_pilots = self.jobs = self.far_bindings = 0
+        self.supported: set[Query] = {()}
+        self.bounded = max_terms is not None
         self.most, self.until = candidates, None if seconds is None else time.monotonic() + seconds
         self.slots = max(2, self.spark.sparkContext.defaultParallelism)
 
@@ -104,17 +108,33 @@ class Engine:
         """The same database and limits with nothing remembered and all counters at zero."""
         other = copy.copy(self)
         other.problem, other.pilot = (replace(p, _built=[]) for p in (self.problem, self.pilot))
-        other.tested = other.past_pilots = other.jobs = 0
+        other.tested = other.past_pilots = other.jobs = other.far_bindings = 0
+        other.supported = {()}
         return other
 
-    def _spend(self, n: int) -> None:
-        self.tested += n
-        if self.most is not None and self.tested > self.most or self.until is not None and time.monotonic() > self.until:
-            raise OverBudget
+    @property
+    def bindings(self) -> int:
+        """Bindings tried, here and in tasks."""
+        return self.far_bindings + sum(x.tested for x in [*self.pilot.built, *self.problem.built])
+
+    def _room(self) -> int | None:
+        """How many more candidates may be tested; no number where there is no such bound. None are left once the time is over."""
+        if self.until is not None and time.monotonic() > self.until:
+            return 0
+        return None if self.most is None else max(0, self.most - self.tested)
 
     def filter(self, candidates: Sequence[Query]) -> list[Query]:
-        """Those that all streams support, in order."""
-        self._spend(len(candidates))
+        """Those that all streams support, in order. Of a wave beyond the budget the first ones are tested and kept, then the run ends."""
+        room = self._room()
+        wave = candidates if room is None else candidates[:room]
+        self.tested += len(wave)
+        good = self._tested(wave)
+        self.supported.update(good)
+        if len(wave) < len(candidates):
+            raise OverBudget
+        return good
+
+    def _tested(self, candidates: Sequence[Query]) -> list[Query]:
         left = [q for q in candidates if self.pilot.supported(q)]
         self.past_pilots += len(left)
         if not left or self.n_streams <= len(self.pilot.streams) or not self.n_streams:
@@ -126,27 +146,41 @@ class Engine:
             sent = self.sent
 
             def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+                problem = sent.value
                 for batch in batches:
-                    ok = [sent.value.supported(Q.parse(t)) for t in batch.column("query").to_pylist()]
-                    yield batch.filter(pa.array(ok, pa.bool_()))
+                    before = sum(x.tested for x in problem.built)
+                    ok = [problem.supported(Q.parse(t)) for t in batch.column("query").to_pylist()]
+                    texts = [t for t, good in zip(batch.column("query").to_pylist(), ok, strict=True) if good]
+                    yield pa.RecordBatch.from_pydict({"query": pa.array([*texts, None], pa.string()), "n": pa.array([*[0] * len(texts), sum(x.tested for x in problem.built) - before], pa.int64())})
 
             asked = self.spark.createDataFrame([(Q.format(q),) for q in left], "query string").repartition(min(self.slots, 1 + len(left) // 8))
-            good = {r["query"] for r in asked.mapInArrow(of, "query string").collect()}
+            rows = asked.mapInArrow(of, "query string, n long").collect()
+            self.far_bindings += sum(r["n"] for r in rows)
+            good = {r["query"] for r in rows}
             return [q for q in left if Q.format(q) in good]
-        wave, attributes, remember = self.spark.sparkContext.broadcast(left), self.attributes, self.problem.remember
+        gone: set[int] = set()
+        for low in range(0, len(left), WAVE):
+            gone |= self._failing(left[low:low + WAVE], low)
+        return [q for i, q in enumerate(left) if i not in gone]
+
+    def _failing(self, wave: Sequence[Query], low: int) -> set[int]:
+        """Numbers, from ``low``, of those that some packed stream does not match: one pass over the data."""
+        sent, attributes, remember = self.spark.sparkContext.broadcast(wave), self.attributes, self.problem.remember
 
         def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            fails = [0] * len(wave.value)
+            fails, tested = [False] * len(sent.value), 0
             for batch in batches:
                 for events in event_rows(batch.column("events"), attributes):
                     stream = Stream(events, remember)
-                    for i, q in enumerate(wave.value):
-                        fails[i] += not fails[i] and not stream.matches(q)
+                    for i, q in enumerate(sent.value):
+                        fails[i] = fails[i] or not stream.matches(q)
+                    tested += stream.tested
             bad = [i for i, f in enumerate(fails) if f]
-            yield pa.RecordBatch.from_arrays([pa.array(bad, pa.int32())], names=["i"])
+            yield pa.RecordBatch.from_arrays([pa.array([*bad, -1], pa.int32()), pa.array([*[0] * len(bad), tested], pa.int64())], names=["i", "n"])
 
-        gone = {r["i"] for r in self.packed.select("events").mapInArrow(count, "i int").distinct().collect()}  # no more than the wave
-        return [q for i, q in enumerate(left) if i not in gone]
+        rows = self.packed.select("events").mapInArrow(count, "i int, n long").groupBy("i").agg(F.sum("n").alias("n")).collect()  # no more than the wave
+        self.far_bindings += sum(r["n"] for r in rows)
+        return {low + r["i"] for r in rows if r["i"] >= 0}
 
     def explore(self, roots: Sequence[Query], values: bool, variables: bool, only: Sequence[int] | None) -> tuple[set[Query], set[Query]]:
         """Depth-first from supported roots: (supported queries below and with them, those of them without a supported child)."""
@@ -154,33 +188,39 @@ class Engine:
             return self._waves(roots, values, variables, only)
         found: set[Query] = set(roots)
         leaves: set[Query] = set()
-        # widen on the driver's pilots until there is work for every slot
         stack = list(roots)
         sent = self.sent
         while stack:
+            room, tasks = self._room(), min(4 * self.slots, len(stack))
+            if room == 0:
+                raise OverBudget
+            limit = NODES_A_TASK if room is None else min(NODES_A_TASK, -(-room // tasks))
+            seconds = None if self.until is None else self.until - time.monotonic()
             self.jobs += 1
 
             def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-                problem = sent.value
+                problem, began = sent.value, time.monotonic()
                 for batch in batches:
                     mine = [Q.parse(t) for t in batch.column("query").to_pylist()]
-                    out, tested = [], 0
-                    while mine and tested < NODES_A_TASK:
+                    out, tested, before = [], 0, sum(x.tested for x in problem.built)
+                    while mine and tested < limit and (seconds is None or time.monotonic() - began < seconds):
                         q = mine.pop()
                         tries = problem.children(q, values, variables, only)
                         tested += len(tries)
                         good = [c for c in tries if problem.supported(c)]
                         out.append((Q.format(q), "inner" if good else "leaf", 0))
                         mine += good[::-1]
-                    out += [(Q.format(q), "open", 0) for q in mine] + [("", "tested", tested)]
+                    out += [(Q.format(q), "open", 0) for q in mine] + [("", "tested", tested), ("", "bindings", sum(x.tested for x in problem.built) - before)]
                     text, state, n = zip(*out, strict=True)
                     yield pa.RecordBatch.from_pydict({"query": text, "state": state, "n": pa.array(n, pa.int64())})
 
-            dealt = self.spark.createDataFrame([(Q.format(q),) for q in stack], "query string").repartition(min(4 * self.slots, len(stack)))
+            dealt = self.spark.createDataFrame([(Q.format(q),) for q in stack], "query string").repartition(tasks)
             stack = []
             for r in dealt.mapInArrow(of, "query string, state string, n long").collect():  # the query lattice, never data
                 if r["state"] == "tested":
-                    self._spend(r["n"])
+                    self.tested += r["n"]
+                elif r["state"] == "bindings":
+                    self.far_bindings += r["n"]
                 else:
                     q = Q.parse(r["query"])
                     found.add(q)
@@ -188,6 +228,7 @@ class Engine:
                         leaves.add(q)
                     elif r["state"] == "open":
                         stack.append(q)
+            self.supported |= found
         return found, leaves
 
     def _waves(self, roots: Sequence[Query], values: bool, variables: bool, only: Sequence[int] | None) -> tuple[set[Query], set[Query]]:
@@ -203,9 +244,10 @@ class Engine:
         return found, leaves
 
 
-def result(spark: SparkSession, queries: Sequence[Query], support: int, complete: bool = True) -> DataFrame:
-    rows = [(Q.format(q), Q.kind(q), len(q), support, complete) for q in queries]
-    return spark.createDataFrame(rows, "query string, kind string, n_terms int, support long, complete boolean")
+def result(spark: SparkSession, queries: Sequence[Query], support: int, complete: bool = True, bounded: bool = False) -> DataFrame:
+    """``complete``: the search came to its end. ``bounded``: it was for queries up to some length; longer ones may be supported and stricter."""
+    rows = [(Q.format(q), Q.kind(q), len(q), support, complete, bounded) for q in queries]
+    return spark.createDataFrame(rows, "query string, kind string, n_terms int, support long, complete boolean, bounded boolean")
 
 
 __all__ = ["Engine", "OverBudget", "Problem", "result", "pack"]

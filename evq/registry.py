@@ -77,9 +77,9 @@ for _n, _texts in MATCHED.items():
     for _m in match.METHODS:
         add(f"match_{_m}_{_n}", lambda s, d, n=_n, t=_texts, m=_m: match.supports(_stored(n)(s, d), [Q.parse(x) for x in t], m), oracle.supports(_n, _texts))
 add("match_cold_f1", lambda s, d: match.supports(_stored("f1")(s, d), [Q.parse(x) for x in MATCHED["f1"]], remember=False), oracle.supports("f1", MATCHED["f1"]))
-add("match_positions_conv", lambda s, d: match.enumerate_matches(_stored("conv")(s, d), Q.parse("(user);(x0);(x0)")), oracle.matches("conv", "(user);(x0);(x0)"))
+add("match_positions_conv", lambda s, d: match.enumerate_matches(_stored("conv")(s, d), Q.parse("(user);(x0);(x0)")), oracle.USER_THEN_SAME)
 add("match_ends_conv", lambda s, d: match.ends(_stored("conv")(s, d), [Q.parse("(user);(assistant)")]).select("query", "stream_id", F.col("end_pos").cast("long").alias("end_pos")),
-    f"WITH m AS ({oracle.matches('conv', '(user);(assistant)')}) SELECT '(user);(assistant)' AS query, stream_id, CAST(min(p1) AS BIGINT) AS end_pos FROM m GROUP BY stream_id")
+    oracle.ENDS_OF_ANSWERS)
 add("match_bindings_f1", lambda s, d: match.ends(_stored("f1")(s, d), [Q.parse("(x0,_,_);(x0,_,_)")]).select("stream_id", F.col("binding")[0].alias("x0"), F.col("end_pos").cast("long").alias("end_pos")),
     f"WITH {oracle.DATABASES['f1'][0]} SELECT stream_id, typ AS x0, CAST(pos AS BIGINT) AS end_pos FROM (SELECT *, row_number() OVER (PARTITION BY stream_id, typ ORDER BY pos) AS k FROM db) WHERE k = 2 AND typ IS NOT NULL")
 add("time_window", lambda s, d: match.time_window(table(s, d, "events"), "user_id", "ts"),
@@ -113,7 +113,7 @@ def _part(s: SparkSession, db: StreamDB, values: bool) -> DataFrame:
 
     engine = Engine(db, 2)
     found, _ = discover._levels(engine, values, not values, None)
-    return result(s, sorted(found - {()}, key=Q.format), engine.n_streams)
+    return result(s, sorted(found - {()}, key=Q.format), engine.n_streams, bounded=True)
 
 
 add("types_docs", lambda s, d: _part(s, _stored("docs")(s, d), True), oracle.two_terms("docs", "supported", "types"))
@@ -171,10 +171,13 @@ for _d, _l in ((2, 20), (1000, 20), (2, 900)):
         f"SELECT CAST({_d} AS BIGINT) AS n_streams, CAST({_l} AS BIGINT) AS min_len, CAST(3 AS BIGINT) AS n_attrs, CAST(2 AS BIGINT) AS n_supported, CAST(5 AS BIGINT) AS rho_s, CAST(5 AS BIGINT) AS rho_r")
 
 
-add("exp_state_of_the_art", lambda s, d: experiments.state_of_the_art(s, d, names=("f1", "g1")))
-add("exp_scalability", lambda s, _: experiments.scalability(s, (2, 100, 1000), (20, 200)))
+add("exp_state_of_the_art", lambda s, d: experiments.state_of_the_art(s, d))
+add("exp_scalability", lambda s, _: experiments.scalability(s))
 add("exp_sensitivity", lambda s, _: experiments.sensitivity(s))
-add("exp_selection", lambda s, d: experiments.selection(s, d, ("f1", "f3", "g1")))
+add("exp_sensitivity_whole", lambda s, _: experiments.sensitivity(s, experiments.WHOLE, var_bound="repeats", merge="stepwise"))
+add("exp_selection", lambda s, d: experiments.selection(s, d))
+add("exp_relation", lambda s, d: experiments.relation(experiments.selection(s, d)))
+add("exp_altered", lambda s, d: experiments.altered(s, d))
 add("exp_exclusion", lambda s, d: experiments.exclusion(s, d))
 add("exp_clustering", lambda s, d: experiments.clustering(s, d))
 
