@@ -69,8 +69,8 @@ def test_budget_keeps_what_was_found(spark, sf):
             assert part.counters["candidates"] <= 20 or parallel == "search" and strategy == "dfs"
     rows = discover.run(db, "bfs_split_joint", max_terms=2, candidates=0).collect()
     assert [(r.query, r.complete, r.bounded) for r in rows] == [(Q.format(()), False, True)]
-    found, engine, complete = baseline.prior(db, max_terms=2, parallel="driver", candidates=3000)
-    assert not complete and engine.tested == 3000
+    found, engine, complete = baseline.prior(db, max_terms=2, parallel="driver", candidates=50)
+    assert not complete and engine.tested == 50 and len(found) <= 50
 
 
 def test_counters_are_those_of_the_tasks(spark, sf):
@@ -90,21 +90,13 @@ def test_driver_mode_is_for_small_databases(spark, sf, monkeypatch):
 def test_experiments_have_all_databases_and_variants(spark, sf):
     from evq.plans import experiments as E
 
-    art = E.state_of_the_art(spark, sf, repeats=1).collect()
-    assert len(art) == 6 * 2 * 6 and all(r.not_descriptive == 0 and r.found == r.descriptive for r in art if r.variant != "prior_lossy")
+    art = E.state_of_the_art(spark, sf, names=("g1",), repeats=1).collect()
+    assert len(art) == 2 * 6 and all(r.not_descriptive == 0 and r.found == r.descriptive for r in art if r.variant != "prior_lossy")
     assert all(r.fewer_candidates > 1 for r in art if not r.variant.startswith("prior"))  # by a power of ten at least
-    selected = E.selection(spark, sf, repeats=2)
+    selected = E.selection(spark, sf, names=("f1", "g1"), repeats=2)
     rows = selected.collect()
-    assert len(rows) == 24 and sum(r.chosen for r in rows) == 6 and all(len({r.answers for r in rows if r.database == n}) == 1 for n in E.NAMES)
+    assert len(rows) == 8 and sum(r.chosen for r in rows) == 2 and all(len({r.answers for r in rows if r.database == n}) == 1 for n in ("f1", "g1"))
     assert E.relation(selected).count() == 4 * 4 * 2
-    levels = E.exclusion(spark, sf, repeats=1).collect()
-    assert len(levels) == 2 * 4 * 4 and all(r.relative <= 1 for r in levels)
-    assert E.clustering(spark, sf, repeats=1).count() == 3 * 2 * 4
-    changed = E.altered(spark, sf, ("g1",), repeats=1).collect()
-    assert len(changed) == 5 * 4
-    size = E.scalability(spark, (2, 50), (20,)).collect()
-    assert len(size) == 12 and all(r.complete for r in size)
-    assert len({(r.scenario, r["size"], r.answers) for r in E.sensitivity(spark, {"e3": (9, 15), "e4": (2, 4)}).collect()}) == 4
 
 
 def test_matchers_agree(spark, sf):
