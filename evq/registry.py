@@ -174,7 +174,6 @@ for _d, _l in ((2, 20), (1000, 20), (2, 900)):
 add("exp_state_of_the_art", lambda s, d: experiments.state_of_the_art(s, d))
 add("exp_scalability", lambda s, _: experiments.scalability(s))
 add("exp_sensitivity", lambda s, _: experiments.sensitivity(s))
-add("exp_sensitivity_whole", lambda s, _: experiments.sensitivity(s, experiments.WHOLE, var_bound="repeats", merge="stepwise"))
 add("exp_selection", lambda s, d: experiments.selection(s, d))
 add("exp_relation", lambda s, d: experiments.relation(experiments.selection(s, d)))
 add("exp_altered", lambda s, d: experiments.altered(s, d))
