@@ -9,12 +9,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from evq import query as Q
+from evq.operators.carried import Carried
 from evq.query import Query
 from evq.scratch import importable
 from evq.sources.streams import StreamDB, pack
 from evq.stream import Stream
 
-METHODS = ("arrow", "native", "sql")
+METHODS = ("arrow", "native", "sql", "incremental")
 
 
 def event_rows(events: pa.ListArray, fields: Sequence[str]) -> Iterator[list[tuple]]:
@@ -40,11 +41,14 @@ def supports(db: StreamDB, queries: Sequence[Query], method: str = "arrow", reme
 
     arrow: in Python workers on packed streams, one pass for all queries, only (query, count) leaves a task. native: one
     Boolean column a query over packed streams and one aggregation, no Python. sql: self-joins on stream and position.
+    incremental: a join for each number of terms, from where the prefixes end (``Carried``, which also keeps them for later waves).
     """
     spark, attributes = db.spark, list(db.attributes)
     texts = [Q.format(q) for q in queries]
     if not queries:
         return spark.createDataFrame([], "query string, support long, supported boolean")
+    if method == "incremental":
+        return Carried(db).supports(queries)
     if method == "sql":
         db.df.createOrReplaceTempView("evq_streams")
         total = db.df.agg(F.count_distinct("stream_id").alias("d"))

@@ -40,6 +40,17 @@ def top_per_attribute(db: StreamDB, k: int) -> DataFrame:
     return counted.withColumn("place", place.cast("long")).where(F.col("place") <= k).select("attr", "place", "value", "cells")
 
 
+def counts_wide(db: StreamDB, attribute: str, values: Sequence[str]) -> DataFrame:
+    """(stream_id, a column for each of the values): how many events of the stream have it."""
+    wide = db.df.groupBy("stream_id").pivot(attribute, list(values)).agg(F.count(F.lit(1)))
+    return wide.na.fill(0, subset=list(values))
+
+
+def cells_long(db: StreamDB) -> DataFrame:
+    """(stream_id, pos, attr, value) of all cells, those that are not set too."""
+    return db.df.unpivot(["stream_id", "pos"], list(db.attributes), "attr", "value")
+
+
 def answers_compared(a: DataFrame, b: DataFrame) -> DataFrame:
     """One row: queries in both answers, only in the first, only in the second."""
     x, y = a.select("query").distinct(), b.select("query").distinct()

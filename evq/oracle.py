@@ -188,6 +188,22 @@ def quality(name: str) -> str:
   (SELECT count(*) FROM f WHERE query NOT IN (SELECT query FROM t)) AS not_descriptive"""
 
 
+def codes(name: str) -> str:
+    ctes, attributes = DATABASES[name]
+    return f"""{ctes}, {_cells(attributes)}, codes AS (SELECT attr, value, row_number() OVER (PARTITION BY attr ORDER BY n DESC, value) - 1 AS code FROM (SELECT attr, value, count(*) AS n FROM cells GROUP BY ALL))"""
+
+
+def coded(name: str) -> str:
+    each = ", ".join(f"CAST((SELECT code FROM codes WHERE attr = '{a}' AND value = {a}) AS VARCHAR) AS {a}" for a in DATABASES[name][1])
+    return f"WITH {codes(name)} SELECT stream_id, CAST(pos AS BIGINT) AS pos, {each} FROM db"
+
+
+def effect(before: tuple[str, list[str]], after: tuple[str, list[str]]) -> str:
+    """Properties and number of answers of two databases."""
+    parts = [f"SELECT '{v}' AS version, *, (SELECT count(*) FROM ({two_terms_of(*d)})) AS answers FROM ({properties_of(*d)})" for v, d in (("before", before), ("after", after))]
+    return " UNION ALL ".join(parts)
+
+
 def changed(name: str, attribute: str, expression: str, extra: str = "") -> tuple[str, list[str]]:
     """CTEs of a database with one attribute replaced; ``extra`` CTEs may come before."""
     ctes, attributes = DATABASES[name]

@@ -148,7 +148,7 @@ def discover(db: StreamDB, direction: str = "up", strategy: str = "dfs", constru
     """``engine``: one made for this database before, whose options then count. ``var_bound``: variables of an attribute are bounded by what repeats in every stream, or only by half the shortest length. ``max_terms`` bounds the answer to shorter queries; ``candidates`` and ``seconds`` end a run, which then has what it found so far and is not complete.
 
     parallel: search sends the database (checked to be small) to tasks that share the candidates; data sends candidates to the
-    packed streams wherever they are; driver needs no job at all; auto picks one of the first two by size.
+    packed streams wherever they are; carried does so by joins that start from where the prefixes of earlier waves end; driver needs no job at all; auto picks one of the first two by size.
     """
     began = time.monotonic()
     engine = engine or Engine(db, max_terms, parallel if direction == "up" or parallel != "auto" else "search", remember, candidates, seconds, var_bound)

@@ -11,6 +11,7 @@ import statistics
 from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from evq.operators import abstract, metrics, profile
 from evq.plans import baseline, discover
@@ -120,6 +121,15 @@ def altered(spark: SparkSession, sf_dir: str, names: Iterable[str] = ("g1", "g2"
     return spark.createDataFrame(rows, "change string, " + _SELECTION)
 
 
+def effect(before: StreamDB, after: StreamDB, **options) -> DataFrame:
+    """Properties and number of answers of a database and of its abstraction, a row each."""
+    parts = []
+    for version, db in (("before", before), ("after", after)):
+        answers = discover.run(db, "dfs_joint", **options).agg(F.count("*").alias("answers"))
+        parts.append(profile.properties(db).crossJoin(answers).select(F.lit(version).alias("version"), "*"))  # one row and one
+    return parts[0].unionByName(parts[1])
+
+
 def exclusion(spark: SparkSession, sf_dir: str, max_terms: int = 2, repeats: int = REPEATS) -> DataFrame:
     """Levels E1 to E4: none to three of the most frequent values of the smallest domain left out; work relative to E1."""
     rows = []

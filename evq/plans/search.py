@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from evq import query as Q
 from evq.grow import children
+from evq.operators.carried import Carried
 from evq.operators.match import event_rows
 from evq.query import Query
 from evq.scratch import importable, stored
@@ -103,6 +104,7 @@ class Engine:
         self.bounded = max_terms is not None
         self.most, self.until = candidates, None if seconds is None else time.monotonic() + seconds
         self.slots = max(2, self.spark.sparkContext.defaultParallelism)
+        self.carried: Carried | None = None
 
     def again(self) -> Engine:
         """The same database and limits with nothing remembered and all counters at zero."""
@@ -110,6 +112,7 @@ class Engine:
         other.problem, other.pilot = (replace(p, _built=[]) for p in (self.problem, self.pilot))
         other.tested = other.past_pilots = other.jobs = other.far_bindings = 0
         other.supported = {()}
+        other.carried = None
         return other
 
     @property
@@ -158,6 +161,13 @@ class Engine:
             self.far_bindings += sum(r["n"] for r in rows)
             good = {r["query"] for r in rows}
             return [q for q in left if Q.format(q) in good]
+        if self.parallel == "carried":
+            self.carried = self.carried or Carried(StreamDB(self.packed.select("stream_id", F.inline("events")), tuple(self.attributes)))
+            good = set()
+            for low in range(0, len(left), WAVE):
+                counted = self.carried.supports(left[low:low + WAVE])
+                good |= {r["query"] for r in counted.where(F.col("support") == self.n_streams).select("query").collect()}
+            return [q for q in left if Q.format(q) in good]
         gone: set[int] = set()
         for low in range(0, len(left), WAVE):
             gone |= self._failing(left[low:low + WAVE], low)
@@ -232,15 +242,19 @@ class Engine:
         return found, leaves
 
     def _waves(self, roots: Sequence[Query], values: bool, variables: bool, only: Sequence[int] | None) -> tuple[set[Query], set[Query]]:
-        """The same with one pass over the data for the children of one query, the last pushed first."""
+        """The same with passes over the data, each for the children of as many open queries, the last pushed first, as fill a wave."""
         found, leaves, stack = set(roots), set(), list(roots)
         while stack:
-            q = stack.pop()
-            good = self.filter(self.problem.children(q, values, variables, only))
-            found.update(good)
-            stack += good[::-1]
-            if not good:
-                leaves.add(q)
+            opened: list[tuple[Query, list[Query]]] = []
+            size = 0
+            while stack and size < WAVE:
+                q = stack.pop()
+                opened.append((q, self.problem.children(q, values, variables, only)))
+                size += len(opened[-1][1])
+            good = set(self.filter([c for _, cs in opened for c in cs]))
+            found |= good
+            leaves |= {q for q, cs in opened if not good.intersection(cs)}
+            stack += [c for _, cs in reversed(opened) for c in reversed(cs) if c in good]
         return found, leaves
 
 

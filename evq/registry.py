@@ -12,7 +12,7 @@ from evq import query as Q
 from evq.operators import abstract, match, metrics, profile, relational
 from evq.plans import baseline, discover, experiments
 from evq.sources import synth
-from evq.sources.streams import StreamDB, alphabet, compacted, from_literals
+from evq.sources.streams import StreamDB, alphabet, compacted, decode, encode, from_literals
 from evq.sources.workloads import DATABASES, micros, table
 
 Run = Callable[[SparkSession, str], DataFrame]
@@ -70,6 +70,10 @@ for _n in PROFILED:
 for _n in ("f1", "g1", "conv", "docs"):
     add(f"compact_{_n}", lambda s, d, n=_n: _long(compacted(_stored(n)(s, d))), oracle.compacted(_n))
     add(f"choose_{_n}", lambda s, d, n=_n: profile.choice(_stored(n)(s, d)), oracle.choice(_n))
+for _n in ("f1", "docs"):
+    add(f"codes_{_n}", lambda s, d, n=_n: encode(_stored(n)(s, d))[1], f"WITH {oracle.codes(_n)} SELECT attr, value, code FROM codes")
+    add(f"encode_{_n}", lambda s, d, n=_n: _long(encode(_stored(n)(s, d))[0]), oracle.coded(_n))
+    add(f"decode_{_n}", lambda s, d, n=_n: _long(decode(*encode(_stored(n)(s, d)))), oracle.streams(_n))
 add("props_example", lambda s, _: profile.properties(example(s)), oracle.properties_of(*_example_ctes()))
 
 # --- matching -------------------------------------------------------------------------------------------------------
@@ -100,6 +104,9 @@ for _v in [*discover.ABLATIONS, *(f"down_{b}_{v}" for b in ("dfs", "bfs") for v
 for _n in ("f2", "f3", "f1_px", "f3_25", "g2", "g3", "customers"):
     add(f"discover_dfs_joint_{_n}", lambda s, d, n=_n: discover.run(_stored(n)(s, d), "dfs_joint", max_terms=2), oracle.two_terms(_n))
 add("discover_data_parallel_f1", lambda s, d: discover.run(_stored("f1")(s, d), "bfs_split_joint", max_terms=2, parallel="data"), oracle.two_terms("f1"))
+for _v in ("dfs_joint", "bfs_split_joint"):
+    add(f"discover_carried_{_v}_docs", lambda s, d, v=_v: discover.run(_stored("docs")(s, d), v, max_terms=2, parallel="carried"), oracle.two_terms("docs"))
+add("discover_data_parallel_dfs_docs", lambda s, d: discover.run(_stored("docs")(s, d), "dfs_joint", max_terms=2, parallel="data"), oracle.two_terms("docs"))
 add("discover_merge_product_docs", lambda s, d: discover.run(_stored("docs")(s, d), "bfs_split_joint", max_terms=2, merge="product"), oracle.two_terms("docs"))
 add("discover_cold_docs", lambda s, d: discover.run(_stored("docs")(s, d), "dfs_joint", max_terms=2, remember=False), oracle.two_terms("docs"))
 add("supported_docs", lambda s, d: discover.run(_stored("docs")(s, d), "dfs_joint", emit="supported", max_terms=2), oracle.two_terms("docs", "supported"))
@@ -131,6 +138,9 @@ for _n in ("conv", "docs", "f1"):
     add(f"quality_{_n}", lambda s, d, n=_n: (lambda db: metrics.quality_frame(baseline.prior_frame(db, "lossy", max_terms=2), discover.run(db, "dfs_joint", max_terms=2)))(_stored(n)(s, d)), oracle.quality(_n))
 
 
+add("prior_default_conv", lambda s, d: baseline.prior_frame(_stored("conv")(s, d), "default", max_terms=2), oracle.two_terms("conv", language="lossy"))
+
+
 def _brute(s: SparkSession, d: str) -> DataFrame:
     db = _stored("conv")(s, d)
     return discover.frame(db, baseline.brute_force(db, 2), db.df.select("stream_id").distinct().count())
@@ -157,6 +167,12 @@ _GROUPS = {"c2": {"1": "high", "2": "high", "3": "mid", "4": "low", "5": "low"},
 for _c, _g in _GROUPS.items():
     _case = "CASE prio " + " ".join(f"WHEN '{a}' THEN '{b}'" for a, b in _g.items()) + " ELSE prio END"
     add(f"cluster_{_c}_g1", lambda s, d, g=_g: discover.run(abstract.map_values(_stored("g1")(s, d), "prio", g), "dfs_joint", max_terms=2), oracle.two_terms_of(*oracle.changed("g1", "prio", _case)))
+add("keep_events_f1", lambda s, d: _long(abstract.keep_events(_stored("f1")(s, d), F.col("typ") != "view")),
+    f"WITH {oracle.DATABASES['f1'][0]} SELECT stream_id, row_number() OVER (PARTITION BY stream_id ORDER BY pos) AS pos, {', '.join(oracle.DATABASES['f1'][1])} FROM db WHERE typ <> 'view'")
+add("drop_attribute_g1", lambda s, d: profile.properties(abstract.drop(_stored("g1")(s, d), "machine")), oracle.properties_of(oracle.DATABASES["g1"][0], [a for a in oracle.DATABASES["g1"][1] if a != "machine"]))
+add("effect_exclusion_f1", lambda s, d: (lambda db: experiments.effect(db, abstract.exclude_top(db, "typ", 2).stored(), max_terms=2))(_stored("f1")(s, d)), oracle.effect(oracle.DATABASES["f1"], oracle.excluded("f1", "typ", 2)))
+add("effect_groups_g1", lambda s, d: (lambda db: experiments.effect(db, abstract.map_values(db, "prio", _GROUPS["c2"]).stored(), max_terms=2))(_stored("g1")(s, d)),
+    oracle.effect(oracle.DATABASES["g1"], oracle.changed("g1", "prio", "CASE prio " + " ".join(f"WHEN '{a}' THEN '{b}'" for a, b in _GROUPS["c2"].items()) + " ELSE prio END")))
 add("advise_g1", lambda s, d: abstract.advice(_stored("g1")(s, d)), f"""WITH {oracle.DATABASES['g1'][0]}, n AS ({' UNION ALL '.join(f"SELECT '{a}' AS attr, count(DISTINCT {a}) AS n FROM db" for a in oracle.DATABASES['g1'][1])})
 SELECT 'less time' AS goal, (SELECT attr FROM n ORDER BY n, attr LIMIT 1) AS attr, 'remove, or exclude frequent values' AS action
 UNION ALL SELECT 'more answers', (SELECT attr FROM n ORDER BY n DESC, attr LIMIT 1), 'filter, generalise or discretise'""")
@@ -228,6 +244,10 @@ def _compared(s: SparkSession, d: str) -> DataFrame:
 
 add("compare_answers_docs", _compared, f"""WITH a AS ({oracle.two_terms('docs')}), b AS ({oracle.two_terms('docs', language='lossy')})
 SELECT (SELECT count(*) FROM a WHERE query IN (SELECT query FROM b)) AS both, (SELECT count(*) FROM a WHERE query NOT IN (SELECT query FROM b)) AS only_first, (SELECT count(*) FROM b WHERE query NOT IN (SELECT query FROM a)) AS only_second""")
+add("pivot_conv", lambda s, d: relational.counts_wide(_stored("conv")(s, d), "role", ["user", "assistant"]),
+    f"WITH {oracle.DATABASES['conv'][0]} SELECT stream_id, count(*) FILTER (role = 'user') AS user, count(*) FILTER (role = 'assistant') AS assistant FROM db GROUP BY stream_id")
+add("unpivot_docs", lambda s, d: relational.cells_long(_stored("docs")(s, d)).withColumn("pos", F.col("pos").cast("long")),
+    f"WITH {oracle.DATABASES['docs'][0]} " + " UNION ALL ".join(f"SELECT stream_id, CAST(pos AS BIGINT) AS pos, '{a}' AS attr, {a} AS value FROM db" for a in oracle.DATABASES["docs"][1]))
 add("json_values", lambda s, d: table(s, d, "events").groupBy(F.get_json_object("props", "$.k").alias("k")).agg(F.count("*").alias("n")), "SELECT json_extract_string(props, '$.k') AS k, count(*) AS n FROM events GROUP BY 1")
 
 

@@ -130,6 +130,31 @@ def alphabet(db: StreamDB) -> DataFrame:
     return per_stream.groupBy("attr", "value").agg(F.count("*").alias("d"), F.sum("cells").alias("cells")).where(F.col("d") == first["d"]).select("attr", "value", "cells")
 
 
+def encode(db: StreamDB) -> tuple[StreamDB, DataFrame]:
+    """Values as (texts of) numbers, from 0 for the most frequent one of an attribute (ties by value), and (attr, value, code).
+
+    Numbers come from ranges that are sorted apart; no attribute's values meet in one task.
+    """
+    counted = cells(db).groupBy("attr", "value").agg((-F.count("*")).alias("evq_n"))
+    ranked = stored(sequenced(counted, ["attr", "evq_n", "value"], "evq_seq"), "codes")
+    first = ranked.groupBy("attr").agg(F.min("evq_seq").alias("evq_first"))  # a row for each attribute
+    codes = ranked.join(F.broadcast(first), "attr").select("attr", "value", (F.col("evq_seq") - F.col("evq_first")).cast("long").alias("code"))
+    return db.with_df(_translated(db, codes, "value", "code")), codes
+
+
+def decode(coded: StreamDB, codes: DataFrame) -> StreamDB:
+    """The values that ``encode`` has made numbers."""
+    return coded.with_df(_translated(coded, codes, "code", "value"))
+
+
+def _translated(db: StreamDB, codes: DataFrame, old: str, new: str) -> DataFrame:
+    out = db.df
+    for a in db.attributes:
+        mine = codes.where(F.col("attr") == a).select(F.col(old).cast("string").alias("evq_old"), F.col(new).cast("string").alias("evq_new"))
+        out = out.join(mine, F.col(a) == F.col("evq_old"), "left").withColumn(a, F.col("evq_new")).drop("evq_old", "evq_new")
+    return out.select("stream_id", "pos", *db.attributes)
+
+
 def compacted(db: StreamDB, supported: dict[str, list[str]] | None = None) -> StreamDB:
     """Without the cells that no supported query can use (neither supported nor repeated in their stream) and the events left without one; positions stay.
 

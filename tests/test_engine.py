@@ -7,11 +7,12 @@ from pyspark.sql import functions as F
 
 from evq import query as Q
 from evq import registry
-from evq.operators import abstract, match, metrics, profile
+from evq.operators import abstract, match, metrics, profile, relational
+from evq.operators.carried import Carried
 from evq.order import check
 from evq.plans import baseline, discover
 from evq.sources import synth
-from evq.sources.streams import alphabet, checked, compacted, from_arrays, from_literals, pack, sequenced, unpack
+from evq.sources.streams import alphabet, checked, compacted, decode, encode, from_arrays, from_literals, pack, sequenced, unpack
 from evq.sources.workloads import DATABASES
 from evq.stream import Stream
 
@@ -103,7 +104,46 @@ def test_matchers_agree(spark, sf):
     db = DATABASES["f1"](spark, sf).stored()
     queries = [Q.parse(t) for t in registry.MATCHED["f1"]]
     got = [sorted(map(tuple, match.supports(db, queries, m).collect())) for m in match.METHODS]
-    assert got[0] == got[1] == got[2] == sorted(map(tuple, match.supports(db, queries, remember=False).collect()))
+    assert got[0] == got[1] == got[2] == got[3] == sorted(map(tuple, match.supports(db, queries, remember=False).collect()))
+
+
+def test_carried_ends_are_those_of_the_streams(spark):
+    """Nulls, variables of several attributes and terms that a second wave adds."""
+    db = random_db(spark, random.Random(3), 2)
+    streams = {}
+    for r in db.df.orderBy("stream_id", "pos").collect():
+        streams.setdefault(r["stream_id"], []).append((r["a0"], r["a1"]))
+    carried = Carried(db)
+    for wave in (["(abc,_)", "(x0,_);(x0,x1)"], ["(x0,_);(x0,x1);(_,x1)", "(abc,_);(_,pq)", "(x0,x1);(x0,x1)"]):
+        queries = [Q.parse(t) for t in wave]
+        got = {(r["query"], r["stream_id"], tuple(r["binding"]), r["end_pos"]) for r in carried.ends(queries).collect()}
+        assert got == {(r["query"], r["stream_id"], tuple(r["binding"]), r["end_pos"]) for r in match.ends(db, queries).collect()}
+        assert sorted(map(tuple, carried.supports(queries).collect())) == sorted(
+            (t, n := sum(Stream(s).matches(q) for s in streams.values()), n == len(streams)) for t, q in zip(wave, queries, strict=True))
+    assert carried.joins == 4  # one and two terms, then two and three: prefixes are not matched again
+
+
+def test_passes_over_the_data_are_few_depth_first_too(spark, sf):
+    db = DATABASES["docs"](spark, sf).stored()
+    deep = discover.discover(db, "up", "dfs", "unified", "joint", max_terms=2, parallel="data")
+    assert deep.counters["jobs"] <= 2 + max(map(Q.size, deep.supported))
+    carried = discover.discover(db, "up", "bfs", "unified", "joint", max_terms=2, parallel="carried")
+    assert carried.queries() == deep.queries() and carried.counters["candidates"] == deep.counters["candidates"]
+
+
+def test_coding_round_trip(spark):
+    db = from_literals(spark, [[("b", None), ("a", "z")], [("b", "y")]], ["k", "v"])
+    coded, codes = encode(db)
+    assert sorted(map(tuple, codes.collect())) == [("k", "a", 1), ("k", "b", 0), ("v", "y", 0), ("v", "z", 1)]
+    assert sorted(map(tuple, decode(coded, codes).df.collect()), key=repr) == sorted(map(tuple, db.df.collect()), key=repr)
+    empty = from_literals(spark, [], ["k"])
+    assert encode(empty)[0].df.count() == encode(empty)[1].count() == 0
+
+
+def test_wide_and_long(spark):
+    db = from_literals(spark, [[("a", None), ("a", "z")], [("c", "z")]], ["k", "v"])
+    assert sorted(map(tuple, relational.counts_wide(db, "k", ["a", "b"]).collect())) == [(1, 2, 0), (2, 0, 0)]
+    assert relational.cells_long(db).count() == 6
 
 
 @pytest.mark.parametrize(("name", "streams"), [("f1", 199), ("f2", 186), ("f3", 250), ("g1", 103), ("g2", 1000), ("g3", 522), ("conv", 12), ("customers", 146), ("docs", 20)])
