@@ -114,13 +114,13 @@ def test_carried_ends_are_those_of_the_streams(spark):
     for r in db.df.orderBy("stream_id", "pos").collect():
         streams.setdefault(r["stream_id"], []).append((r["a0"], r["a1"]))
     carried = Carried(db)
-    for wave in (["(abc,_)", "(x0,_);(x0,x1)"], ["(x0,_);(x0,x1);(_,x1)", "(abc,_);(_,pq)", "(x0,x1);(x0,x1)"]):
+    for wave in (["(abc,_)", "(x0,_);(x0,_)"], ["(x0,_);(x0,x1);(_,x1)", "(abc,_);(_,pq)", "(x0,x1);(x0,x1)"]):
         queries = [Q.parse(t) for t in wave]
         got = {(r["query"], r["stream_id"], tuple(r["binding"]), r["end_pos"]) for r in carried.ends(queries).collect()}
         assert got == {(r["query"], r["stream_id"], tuple(r["binding"]), r["end_pos"]) for r in match.ends(db, queries).collect()}
         assert sorted(map(tuple, carried.supports(queries).collect())) == sorted(
             (t, n := sum(Stream(s).matches(q) for s in streams.values()), n == len(streams)) for t, q in zip(wave, queries, strict=True))
-    assert carried.joins == 4  # one and two terms, then two and three: prefixes are not matched again
+    assert carried.joins == 5  # one and two terms, then one (both values bound), two and three
 
 
 def test_passes_over_the_data_are_few_depth_first_too(spark, sf):
