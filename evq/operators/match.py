@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator, Sequence
 
 import pyarrow as pa
@@ -36,6 +37,13 @@ def streams_of(batches: Iterator[pa.RecordBatch], attributes: Sequence[str], rem
             yield key, Stream([r[1:] for r in rows], remember), [r[0] for r in rows]
 
 
+def _view(db: StreamDB) -> str:
+    """The events under a name of their own, so that matches of two databases can be prepared at once."""
+    view = f"evq_streams_{uuid.uuid4().hex}"
+    db.df.createOrReplaceTempView(view)
+    return view
+
+
 def supports(db: StreamDB, queries: Sequence[Query], method: str = "arrow", remember: bool = True) -> DataFrame:
     """(query, support, supported): how many streams match, and whether all do.
 
@@ -50,9 +58,10 @@ def supports(db: StreamDB, queries: Sequence[Query], method: str = "arrow", reme
     if method == "incremental":
         return Carried(db).supports(queries)
     if method == "sql":
-        db.df.createOrReplaceTempView("evq_streams")
+        view = _view(db)
         total = db.df.agg(F.count_distinct("stream_id").alias("d"))
-        parts = [spark.sql(f"SELECT {Q._literal(t)} AS query, count(*) AS support FROM ({Q.to_sql(q, attributes, 'evq_streams')})") for q, t in zip(queries, texts, strict=True)]
+        parts = [spark.sql(f"SELECT {Q._literal(t)} AS query, count(*) AS support FROM ({Q.to_sql(q, attributes, view)})") for q, t in zip(queries, texts, strict=True)]
+        spark.catalog.dropTempView(view)  # the parts are analysed
         out = parts[0]
         for p in parts[1:]:
             out = out.unionByName(p)
@@ -98,8 +107,10 @@ def ends(db: StreamDB, queries: Sequence[Query]) -> DataFrame:
 
 def enumerate_matches(db: StreamDB, q: Query) -> DataFrame:
     """(stream_id, p0, p1, ...): every match, by joins on the stream with ascending positions."""
-    db.df.createOrReplaceTempView("evq_streams")
-    return db.spark.sql(Q.to_sql(q, list(db.attributes), "evq_streams", distinct_streams=False))
+    view = _view(db)
+    out = db.spark.sql(Q.to_sql(q, list(db.attributes), view, distinct_streams=False))
+    db.spark.catalog.dropTempView(view)
+    return out
 
 
 def time_window(df: DataFrame, key: str, ts: str) -> DataFrame:

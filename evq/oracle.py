@@ -221,3 +221,11 @@ def bins_by_width(name: str, attribute: str, bins: int) -> tuple[str, list[str]]
     ends = f"ends AS (SELECT min(CAST({attribute} AS DOUBLE)) AS low, max(CAST({attribute} AS DOUBLE)) AS high FROM raw)"
     number = f"(CAST({attribute} AS DOUBLE) - (SELECT low FROM ends)) / ((SELECT high FROM ends) - (SELECT low FROM ends)) * {bins}"
     return changed(name, attribute, f"CAST(CAST(least(floor({number}), {bins - 1}) AS BIGINT) AS VARCHAR)", ends)
+
+
+def bins_by_count(name: str, attribute: str, bins: int) -> tuple[str, list[str]]:
+    """A cut is the value at a rank, the number of a bin how many cuts are not above the value."""
+    ranked = f"ranked AS (SELECT CAST({attribute} AS DOUBLE) AS v, row_number() OVER (ORDER BY CAST({attribute} AS DOUBLE)) AS place, count(*) OVER () AS total FROM raw WHERE {attribute} IS NOT NULL)"
+    cuts = f"cuts AS (SELECT DISTINCT v FROM ranked JOIN range(1, {bins}) AS k(k) ON place = greatest(1, ceil(k / {bins}::DOUBLE * total)))"
+    number = f"CASE WHEN {attribute} IS NOT NULL THEN CAST((SELECT count(*) FROM cuts WHERE v <= CAST({attribute} AS DOUBLE)) AS VARCHAR) END"
+    return changed(name, attribute, number, f"{ranked}, {cuts}")

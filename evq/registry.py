@@ -162,7 +162,7 @@ for _k in range(4):
     add(f"exclude_e{_k + 1}_g1_props", lambda s, d, k=_k: profile.properties(abstract.exclude_top(_stored("g1")(s, d), "status", k).stored()), oracle.properties_of(*oracle.excluded("g1", "status", _k)))
 for _c, _b in (("c2", 100), ("c3", 50)):
     add(f"cluster_{_c}_f1", lambda s, d, b=_b: discover.run(abstract.bin_width(_stored("f1_px")(s, d), "px", b).stored(), "dfs_joint", max_terms=2), oracle.two_terms_of(*oracle.bins_by_width("f1_px", "px", _b)))
-    add(f"cluster_{_c}_count_f1", lambda s, d, b=_b: discover.run(abstract.bin_count(_stored("f1_px")(s, d), "px", b).stored(), "dfs_joint", max_terms=2))
+    add(f"cluster_{_c}_count_f1", lambda s, d, b=_b: discover.run(abstract.bin_count(_stored("f1_px")(s, d), "px", b).stored(), "dfs_joint", max_terms=2), oracle.two_terms_of(*oracle.bins_by_count("f1_px", "px", _b)))
 _GROUPS = {"c2": {"1": "high", "2": "high", "3": "mid", "4": "low", "5": "low"}, "c3": {"1": "high", "2": "high", "3": "high", "4": "low", "5": "low"}}
 for _c, _g in _GROUPS.items():
     _case = "CASE prio " + " ".join(f"WHEN '{a}' THEN '{b}'" for a, b in _g.items()) + " ELSE prio END"
