@@ -163,7 +163,7 @@ def _runs(batches: Iterator[pa.RecordBatch], names: list[str]) -> Iterator[list[
 
 
 def buckets(found: DataFrame) -> DataFrame:
-    """(key, fp, n, place, sketch): nodes that share a shingle of their prefixes with another."""
+    """(key, fp, n, place): nodes that share a shingle of their prefixes with another."""
     keys = found.select("fp", "n", F.posexplode("prefix").alias("place", "key")).select("key", "n", "fp", "place")
     names = ["key", "n", "fp", "place"]
 
@@ -178,8 +178,7 @@ def buckets(found: DataFrame) -> DataFrame:
             if use.any():
                 yield pa.RecordBatch.from_arrays([pa.array(x[use]) for x in columns], names=names)
 
-    shared = keys.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(several, "key long, n int, fp long, place int")
-    return shared.join(found.where(F.size("prefix") > 0).groupBy("fp").agg(F.first("sketch").alias("sketch")), "fp")
+    return keys.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(several, "key long, n int, fp long, place int")
 
 
 def _possible(n: np.ndarray, place: np.ndarray, bits: np.ndarray, x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -264,7 +263,9 @@ def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> Data
     shared, close = written(buckets(found), "buckets"), written(close, "close")
     wanted = shared.select("fp").unionByName(close.select(F.explode(F.array("a", "b")).alias("fp"))).distinct()
     whole = written(shingle_sets(docs, row, found, wanted), "sets")
-    all_found, rooted = None, shared.withColumn("root", F.col("fp"))
+    sketch = written(found.where(F.size("prefix") > 0).groupBy("fp").agg(F.first("sketch").alias("sketch")), "sketches")
+    # sketches are the widest column: rows get theirs by the shuffle that tells their root, and carry it to their bucket only
+    all_found, rooted = None, shared.withColumn("root", F.col("fp")).join(sketch, "fp")
     for low, high in ROUNDS:
         tries = candidate_pairs(rooted, low, high)
         tries = tries if all_found is not None else tries.unionByName(close).distinct()
@@ -272,5 +273,5 @@ def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> Data
         all_found = now if all_found is None else all_found.unionByName(now)
         if high is not None:
             part = components(all_found).select(F.col("node").alias("fp"), "root")
-            rooted = shared.join(part, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+            rooted = shared.join(part, "fp", "left").withColumn("root", F.coalesce("root", "fp")).join(sketch, "fp")
     return all_found
