@@ -8,7 +8,8 @@ Range join: if all 32 coordinates differ by 3 or less in sum, one of the two hal
 cell of a grid of unit width over 16 coordinates; a fingerprint asks for its own cell and for those one step up (steps
 down are steps up from the other side). Cells of different fingerprints differ widely, so buckets stay small; the join's
 condition tests the Manhattan bound of the whole vector and then the exact Hamming distance. Only distinct fingerprints
-take part: a group of copies is one row however large.
+take part: a group of copies is one row however large. The join is a merge join: a fingerprint's cells are many times what Spark takes
+them for, and a table that it holds for small would be broadcast through the driver.
 
 ``similar_groups`` does the same for texts whose five-word shingles are similar (0.8 or more, exactly): fingerprints of these
 shingles propose pairs by the same range join, and ``similarity`` verifies them on the texts. Similar texts may be up to twenty bits
@@ -115,7 +116,7 @@ def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
     home = tagged.select(F.col("fp").alias("b"), F.col("e").alias("eb"), (F.col("at") + F.col("tag")).alias("cell"))
     once = ~F.col("same") | (F.col("a") < F.col("b"))
     close = (manhattan(F.col("ea"), F.col("eb")) <= radius) & (F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius)
-    return asking.alias("x").join(home.alias("y"), (F.col("x.cell") == F.col("y.cell")) & once & close).select("a", "b")
+    return asking.alias("x").join(home.hint("merge").alias("y"), (F.col("x.cell") == F.col("y.cell")) & once & close).select("a", "b")
 
 
 def groups(docs: DataFrame, size: int = 3, radius: int = RADIUS) -> DataFrame:
@@ -140,7 +141,7 @@ def print_pairs(found: DataFrame) -> DataFrame:
     equal = looked_up(every, firsts, ["print"], "n").where("fp <> first").select(F.least("fp", "first").alias("a"), F.greatest("fp", "first").alias("b"))
     near = links(firsts.select(F.col("print").alias("fp")))
     for end in ("a", "b"):
-        near = near.join(firsts.select(F.col("print").alias(end), F.col("first").alias(f"{end}_first")), end)
+        near = near.join(firsts.select(F.col("print").alias(end), F.col("first").alias(f"{end}_first")).hint("merge"), end)
     return equal.unionByName(near.select(F.least("a_first", "b_first").alias("a"), F.greatest("a_first", "b_first").alias("b")))
 
 

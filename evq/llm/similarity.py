@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from evq.llm.decontamination import shingles
 from evq.llm.graph import components
-from evq.llm.shared import LOWER, importable, mixed, owners, pieces, spans, word_hashes, written
+from evq.llm.shared import LOWER, importable, mixed, owners, pieces, shuffles_removed, spans, word_hashes, written
 
 SHINGLE = 5
 #: Similarity as a fraction: four fifths.
@@ -103,7 +103,8 @@ def common_shingles(docs: DataFrame, row: str) -> tuple[np.ndarray, np.ndarray]:
     total = max(1, docs.count())
     sample = docs.where(F.pmod(F.xxhash64(row), F.lit(1 << 40)) < F.lit(int(min(1.0, SAMPLE / total) * (1 << 40)))).select("text")
     counts = sample.mapInArrow(of, "h long").groupBy("h").agg(F.count("*").alias("c")).where(F.col("c") >= COMMON)
-    got = counts.orderBy(F.desc("c"), "h").limit(MOST_COMMON).toArrow()
+    with shuffles_removed(docs.sparkSession):
+        got = counts.orderBy(F.desc("c"), "h").limit(MOST_COMMON).toArrow()
     h, c = got.column("h").to_numpy().view(np.uint64), got.column("c").to_numpy()
     order = np.argsort(h)
     return h[order], c[order].astype(np.int64)
@@ -241,7 +242,7 @@ def shingle_sets(docs: DataFrame, row: str, found: DataFrame, wanted: DataFrame)
                 cut = np.searchsorted(own, np.arange(high - low + 1)).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([fp.slice(low, high - low), pa.ListArray.from_arrays(pa.array(cut), pa.array(shingle.view(np.int64)))], names=["fp", "shingles"])
 
-    return docs.select(row, "text").join(rows, row).select("fp", "text").mapInArrow(of, "fp long, shingles array<long>")
+    return docs.select(row, "text").join(rows.hint("merge"), row).select("fp", "text").mapInArrow(of, "fp long, shingles array<long>")
 
 
 def verified(whole: DataFrame, pairs: DataFrame) -> DataFrame:
@@ -254,7 +255,7 @@ def verified(whole: DataFrame, pairs: DataFrame) -> DataFrame:
                 ok[k] = len(np.intersect1d(x, y, assume_unique=True)) >= shared_by(len(x), len(y))
             yield batch.select(["a", "b"]).filter(pa.array(ok))
 
-    both = pairs.join(whole.select(F.col("fp").alias("a"), F.col("shingles").alias("x")), "a").join(whole.select(F.col("fp").alias("b"), F.col("shingles").alias("y")), "b")
+    both = pairs.join(whole.select(F.col("fp").alias("a"), F.col("shingles").alias("x")).hint("merge"), "a").join(whole.select(F.col("fp").alias("b"), F.col("shingles").alias("y")).hint("merge"), "b")
     return both.select("a", "b", "x", "y").mapInArrow(test, "a long, b long")
 
 
@@ -265,7 +266,7 @@ def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> Data
     whole = written(shingle_sets(docs, row, found, wanted), "sets")
     sketch = written(found.where(F.size("prefix") > 0).groupBy("fp").agg(F.first("sketch").alias("sketch")), "sketches")
     # sketches are the widest column: rows get theirs by the shuffle that tells their root, and carry it to their bucket only
-    all_found, rooted = None, shared.withColumn("root", F.col("fp")).join(sketch, "fp")
+    all_found, rooted = None, shared.withColumn("root", F.col("fp")).join(sketch.hint("merge"), "fp")
     for low, high in ROUNDS:
         tries = candidate_pairs(rooted, low, high)
         tries = tries if all_found is not None else tries.unionByName(close).distinct()
@@ -273,5 +274,5 @@ def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> Data
         all_found = now if all_found is None else all_found.unionByName(now)
         if high is not None:
             part = components(all_found).select(F.col("node").alias("fp"), "root")
-            rooted = shared.join(part, "fp", "left").withColumn("root", F.coalesce("root", "fp")).join(sketch, "fp")
+            rooted = shared.join(part, "fp", "left").withColumn("root", F.coalesce("root", "fp")).join(sketch.hint("merge"), "fp")
     return all_found

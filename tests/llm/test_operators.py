@@ -208,6 +208,29 @@ def test_simhash_links_are_all_pairs_within_the_radius(spark):
     assert got == want
 
 
+def test_near_dedup_sends_no_table_through_the_driver(spark, tmp_path):
+    """Cells of few fingerprints look small to Spark and are not: no join of them, or of sets, may be a broadcast (its threshold is Spark's own)."""
+    spark.range(500).select(F.xxhash64("id").alias("fp")).write.parquet(str(tmp_path / "prints"))
+    prints = spark.read.parquet(str(tmp_path / "prints"))
+    sets = written(prints.select("fp", F.array("fp").alias("shingles")), "sets")
+    for df in (simhash_dedup.links(prints), similarity.verified(sets, prints.select(F.col("fp").alias("a"), F.col("fp").alias("b")))):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
+def test_written_tables_leave_no_shuffle_files(spark):
+    counted = spark.range(50_000).groupBy((F.col("id") % 1000).alias("k")).agg(F.collect_list("id").alias("l"))
+    kept = spark._jsc.sc().env().blockManager().diskBlockManager()
+    files = lambda: sum(f.getName().startswith("shuffle_") for f in _listed(kept.getAllFiles()))
+    before = files()
+    table = written(counted, "counted")
+    assert files() <= before and table.count() == 1000
+
+
+def _listed(seq):
+    return [seq.apply(k) for k in range(seq.size())]
+
+
 def test_components(spark):
     rng = random.Random(4)
     edges = [(k, k + 1) for k in range(0, 40)] + [(100, k) for k in range(101, 130)] + [(rng.randrange(200, 260), rng.randrange(200, 260)) for _ in range(40)] + [(-5, 3), (7, 7)]
