@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from evq.llm import similarity
 from evq.llm.graph import components
-from evq.llm.shared import free_name, importable, looked_up, numbered, written
+from evq.llm.shared import free_name, importable, looked_up, numbered, remove_old_shuffles, written
 
 RADIUS = 3
 _FIELDS = 0x5555555555555555
@@ -147,6 +147,7 @@ def print_pairs(found: DataFrame) -> DataFrame:
 
 def similar_groups(docs: DataFrame, row: str) -> DataFrame:
     """(row, doc_id, fp, component_id, first_row, ...) of ``docs``, whose rows ``row`` names: groups of texts that are linked by a similarity of 0.8 or more."""
+    remove_old_shuffles(docs.sparkSession)
     found = written(similarity.signatures(docs, row, lambda hashes, at: majority(bit_sums(hashes, at), np.diff(at))), "signatures")
     return grouped(found.select("row", "doc_id", "fp"), lambda _: similarity.links(docs, row, found, print_pairs(found)))
 

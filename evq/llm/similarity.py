@@ -43,6 +43,8 @@ CLASSES = 512
 ROUNDS = ((1, 3), (3, 129), (129, None))
 #: Pairs of a bucket that are looked at at once.
 PAIRS = 1 << 20
+#: Bytes of sets that pairs carry from which they are verified in slices, and how many slices at most: each slice's shuffle is gone when the next begins.
+SLICE_BYTES, MOST_SLICES = 64 << 20, 4
 _NODE = np.uint64(0xA24BAED4963EE407)
 
 
@@ -245,8 +247,8 @@ def shingle_sets(docs: DataFrame, row: str, found: DataFrame, wanted: DataFrame)
     return docs.select(row, "text").join(rows.hint("merge"), row).select("fp", "text").mapInArrow(of, "fp long, shingles array<long>")
 
 
-def verified(whole: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Those of ``pairs`` whose sets (``whole``) are similar, by all their shingles."""
+def verified(whole: DataFrame, pairs: DataFrame, whole_of_a: DataFrame | None = None) -> DataFrame:
+    """Those of ``pairs`` whose sets (``whole``) are similar, by all their shingles; ``whole_of_a`` has those of the nodes ``a`` where they are fewer."""
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ok = np.zeros(len(batch), bool)
@@ -255,22 +257,34 @@ def verified(whole: DataFrame, pairs: DataFrame) -> DataFrame:
                 ok[k] = len(np.intersect1d(x, y, assume_unique=True)) >= shared_by(len(x), len(y))
             yield batch.select(["a", "b"]).filter(pa.array(ok))
 
-    both = pairs.join(whole.select(F.col("fp").alias("a"), F.col("shingles").alias("x")).hint("merge"), "a").join(whole.select(F.col("fp").alias("b"), F.col("shingles").alias("y")).hint("merge"), "b")
+    both = pairs.join((whole if whole_of_a is None else whole_of_a).select(F.col("fp").alias("a"), F.col("shingles").alias("x")).hint("merge"), "a").join(whole.select(F.col("fp").alias("b"), F.col("shingles").alias("y")).hint("merge"), "b")
     return both.select("a", "b", "x", "y").mapInArrow(test, "a long, b long")
 
 
+def verified_in_slices(whole: DataFrame, pairs: DataFrame, bytes_a_set: float) -> DataFrame:
+    """``verified``, written, a slice of the nodes ``a`` at a time: every pair is in one slice."""
+    n = min(MOST_SLICES, max(1, -(-int(pairs.count() * bytes_a_set) // SLICE_BYTES)))
+    out = None
+    for k in range(n):
+        mine = lambda c, k=k: F.pmod(F.xxhash64(c), F.lit(n)) == k
+        now = written(verified(whole, pairs.where(mine("a")), whole.where(mine("fp"))), "similar")
+        out = now if out is None else out.unionByName(now)
+    return out
+
+
 def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> DataFrame:
     """(a, b): links whose components are those of all pairs of nodes that are similar; ``close``: pairs to test first."""
     shared, close = written(buckets(found), "buckets"), written(close, "close")
     wanted = shared.select("fp").unionByName(close.select(F.explode(F.array("a", "b")).alias("fp"))).distinct()
     whole = written(shingle_sets(docs, row, found, wanted), "sets")
+    bytes_a_set = 8 * (whole.agg(F.avg(F.size("shingles"))).first()[0] or 0)
     sketch = written(found.where(F.size("prefix") > 0).groupBy("fp").agg(F.first("sketch").alias("sketch")), "sketches")
     # sketches are the widest column: rows get theirs by the shuffle that tells their root, and carry it to their bucket only
     all_found, rooted = None, shared.withColumn("root", F.col("fp")).join(sketch.hint("merge"), "fp")
     for low, high in ROUNDS:
         tries = candidate_pairs(rooted, low, high)
         tries = tries if all_found is not None else tries.unionByName(close).distinct()
-        now = written(verified(whole, written(tries, "pairs")), "similar")
+        now = verified_in_slices(whole, written(tries, "pairs"), bytes_a_set)
         all_found = now if all_found is None else all_found.unionByName(now)
         if high is not None:
             part = components(all_found).select(F.col("node").alias("fp"), "root")

@@ -231,6 +231,19 @@ def _listed(seq):
     return [seq.apply(k) for k in range(seq.size())]
 
 
+def test_pairs_are_verified_in_slices(spark, monkeypatch):
+    monkeypatch.setattr(similarity, "SLICE_BYTES", 1000)
+    rng = random.Random(23)
+    sets = [sorted(rng.sample(range(24), 16)) for _ in range(40)]
+    whole = spark.createDataFrame(list(enumerate(sets)), "fp long, shingles array<long>")
+    pairs = [(a, b) for a in range(40) for b in range(a + 1, 40)]
+    done = []
+    monkeypatch.setattr(similarity, "written", lambda df, name: done.append(name) or written(df, name))
+    got = similarity.verified_in_slices(whole, spark.createDataFrame(pairs, "a long, b long"), 128.0)
+    assert sorted((r.a, r.b) for r in got.collect()) == [(a, b) for a, b in pairs if 5 * len(set(sets[a]) & set(sets[b])) >= 4 * len(set(sets[a]) | set(sets[b]))]
+    assert len(done) == similarity.MOST_SLICES
+
+
 def test_components(spark):
     rng = random.Random(4)
     edges = [(k, k + 1) for k in range(0, 40)] + [(100, k) for k in range(101, 130)] + [(rng.randrange(200, 260), rng.randrange(200, 260)) for _ in range(40)] + [(-5, 3), (7, 7)]
