@@ -37,6 +37,8 @@ PART_PAIRS = 2_000_000
 DISCOUNT = 0.75
 #: Symbols of text that a block proposes frequent pairs from.
 BLOCK = 1 << 21
+#: Pairs of a bucket at most, as if no two were the same.
+BUCKET_PAIRS = 1 << 20
 #: Proposals beyond which pairs are counted by a shuffle of all of them instead.
 PROPOSALS = 8_000_000
 _SHIFT = np.int64(32)
@@ -141,16 +143,23 @@ def _pairs(context: np.ndarray, symbol: np.ndarray) -> tuple[np.ndarray, np.ndar
 
 
 def _blocks(batches: Iterator[pa.RecordBatch], words: Words) -> Iterator[np.ndarray]:
-    """The symbols of a task's texts in blocks of about equal size: a small last one would propose whatever it holds."""
-    now = [words.sequences(data, at)[0].astype(np.int32) for batch in batches for _, _, data, at in pieces(batch.column("text"))]
-    done = np.cumsum([len(x) for x in now])
+    """The symbols of a task's texts in blocks, the last ones of about equal size: a small one would propose whatever it holds. Three blocks are held at most, and a piece."""
+    held: list[np.ndarray] = []
+    for batch in batches:
+        for _, _, data, at in pieces(batch.column("text")):
+            held.append(words.sequences(data, at)[0].astype(np.int32))
+            if sum(map(len, held)) >= 3 * BLOCK:  # what stays makes a block or two
+                n = max(1, int(np.searchsorted(np.cumsum([len(x) for x in held]), BLOCK)))
+                yield np.concatenate(held[:n]).astype(np.int64)
+                held = held[n:]
+    done = np.cumsum([len(x) for x in held])
     if not len(done) or not done[-1]:
         return
     n = -(-int(done[-1]) // BLOCK)
     cut = np.searchsorted(done, done[-1] * np.arange(1, n + 1) / n, side="left") + 1
     for low, high in zip(np.r_[0, cut[:-1]].tolist(), cut.tolist(), strict=True):
         if low < high:
-            yield np.concatenate(now[low:high]).astype(np.int64)
+            yield np.concatenate(held[low:high]).astype(np.int64)
 
 
 def frequent_pairs(texts: DataFrame, words: Words, least: float) -> DataFrame:
@@ -207,7 +216,8 @@ def frequent_pairs(texts: DataFrame, words: Words, least: float) -> DataFrame:
         hidden = packed.where("bucket = -1").agg(F.sum("spare")).first()[0] or 0
         return packed.where("bucket >= 0").groupBy("bucket").applyInArrow(lambda k, t: summed(k, t, hidden), "depth int, context long, symbol long, c long"), hidden
 
-    buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # a group holds a bucket: as the corpus grows, buckets grow in number and not in size
+    buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-2 * words.total // BUCKET_PAIRS))
     maybe, hidden = counted(False)
     if hidden == 0:
         return maybe

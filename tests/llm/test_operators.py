@@ -7,6 +7,7 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -523,6 +524,31 @@ def test_frequent_pairs_are_exact(spark, monkeypatch):
     assert got == {k: n for k, n in want.items() if n >= 60}
 
 
+def test_blocks_and_buckets_do_not_grow_with_the_corpus(spark, monkeypatch):
+    """A task reads on only as it needs texts, and a bucket holds no more pairs however many texts there are."""
+    monkeypatch.setattr(suffix_tree_lm, "BLOCK", 500)
+    words, read = suffix_tree_lm.Words(np.zeros(0, np.int64), np.zeros(0, np.int64), 1, 1, 1), []
+
+    def batches():
+        for k in range(100):
+            read.append(k)
+            yield pa.RecordBatch.from_pydict({"text": ["a b c " * 33]})
+
+    blocks = suffix_tree_lm._blocks(batches(), words)
+    first = next(blocks)
+    assert len(read) <= 20 and 400 <= len(first) <= 700
+    assert len(first) + sum(map(len, blocks)) == 100 * 100 and len(read) == 100
+
+    monkeypatch.setattr(suffix_tree_lm, "BUCKET_PAIRS", 100)
+    seen = []
+    monkeypatch.setattr(suffix_tree_lm, "written", lambda df, name: seen.append(written(df, name)) or seen[-1])
+    texts = spark.createDataFrame([(" ".join(f"w{(k * j) % 97}" for j in range(60)),) for k in range(40)], "text string")
+    model = suffix_tree_lm.trained(texts)
+    proposed = next(t for t in seen if "bucket" in t.columns)
+    assert proposed.where("bucket >= 0").groupBy("bucket").agg(F.sum(F.size("symbol")).alias("n")).agg(F.max("n")).first()[0] < 300
+    assert proposed.select("bucket").distinct().count() > 20 and model.pairs.count() > 0
+
+
 @pytest.mark.parametrize("rows", [[], [(1, None)], [(1, ""), (1, ""), (None, None)]])
 def test_tables_with_next_to_nothing(spark, rows):
     docs = frame(spark, rows)
