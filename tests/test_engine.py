@@ -369,3 +369,15 @@ def test_bounds_on_variables_change_work_not_answers(spark):
 def test_registered_example_has_answers_of_more_than_two_terms(spark, sf):
     rows = registry.QUERIES["discover_example"](spark, sf).collect()
     assert "(x0,schedule,low);(_,_,high);(x0,_,_)" in {r.query for r in rows}
+
+
+TABLE_READERS = [
+    "bounded_discover_example",
+]
+
+
+@pytest.mark.parametrize("name", TABLE_READERS)
+def test_queries_read_a_given_table(spark, sf, tmp_path, name):
+    assert registry.QUERIES[name](spark, sf).count()
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        registry.QUERIES[name](spark, str(tmp_path)).count()
