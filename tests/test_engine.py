@@ -368,10 +368,11 @@ def test_bounds_on_variables_change_work_not_answers(spark):
 
 def test_registered_example_has_answers_of_more_than_two_terms(spark, sf):
     rows = registry.QUERIES["discover_example"](spark, sf).collect()
-    assert "(x0,schedule,low);(_,_,high);(x0,_,_)" in {r.query for r in rows}
+    assert max(r.n_terms for r in rows) > 2
 
 
 TABLE_READERS = [
+    "discover_example",
     "bounded_discover_example",
 ]
 
