@@ -372,6 +372,7 @@ def test_registered_example_has_answers_of_more_than_two_terms(spark, sf):
 
 
 TABLE_READERS = [
+    "sql_functions",
     "sql_children",
     "props_example",
     "discover_example",
