@@ -372,6 +372,9 @@ def test_registered_example_has_answers_of_more_than_two_terms(spark, sf):
 
 
 TABLE_READERS = [
+    "synth_e2_1",
+    "synth_e2_11",
+    "synth_e2_91",
     "synth_e1_1",
     "synth_e1_6",
     "synth_e1_101",
