@@ -1,5 +1,6 @@
 """Databases, matching, discovery, baselines, guidance and streaming on Spark."""
 
+import itertools
 import random
 
 import pytest
@@ -212,6 +213,15 @@ def test_baselines(spark, sf):
     assert texts(baseline.common_sequences(db, 2)) == texts(q for q in __import__("evq.order", fromlist=["x"]).strictest([t for t in types if Q.kind(t) == "type"]))
 
 
+def test_readings_of_a_long_stream_of_few_different_events():
+    events = [("a", "x"), ("b", None), ("a", "y")] * 3000
+    tries = list(baseline.readings(events, [["a", "b"], ["x", "y"]], 2))
+    assert len(tries) < 1000
+    short = set(map(Q.canonical, baseline.readings(events[:12], [["a", "b"], ["x", "y"]], 2)))
+    assert set(map(Q.canonical, tries)) == short
+    assert sorted(baseline.subsequences("abca", 2)) == sorted({(a, b) for a, b in itertools.combinations("abca", 2)})
+
+
 def test_lossy_loses(spark):
     db = from_literals(spark, [[("a", "1"), ("b", "1"), ("z", "9")], [("a", "2"), ("c", "8"), ("d", "2")]], ["k", "v"])
     truth = discover.discover(db, parallel="driver").queries()
