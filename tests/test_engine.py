@@ -10,7 +10,7 @@ from evq import query as Q
 from evq import registry
 from evq.operators import abstract, match, metrics, profile, relational
 from evq.operators.carried import Carried
-from evq.order import check
+from evq.order import check, strictest
 from evq.plans import baseline, discover
 from evq.sources import synth
 from evq.sources.streams import alphabet, checked, compacted, decode, encode, from_arrays, from_literals, pack, sequenced, unpack
@@ -222,6 +222,13 @@ def test_readings_of_a_long_stream_of_few_different_events():
     assert sorted(baseline.subsequences("abca", 2)) == sorted({(a, b) for a, b in itertools.combinations("abca", 2)})
 
 
+def test_common_sequences_look_at_no_more_terms_than_asked_for(spark):
+    rng = random.Random(5)
+    db = from_literals(spark, [[(rng.choice("ab"), rng.choice("pq")) for _ in range(60)] for _ in range(2)], ["a", "b"])
+    want = {q for q in baseline.brute_force(db, 2) if Q.kind(q) == "type"}
+    assert set(baseline.common_sequences(db, 2)) == set(strictest(want))
+
+
 def test_lossy_loses(spark):
     db = from_literals(spark, [[("a", "1"), ("b", "1"), ("z", "9")], [("a", "2"), ("c", "8"), ("d", "2")]], ["k", "v"])
     truth = discover.discover(db, parallel="driver").queries()
