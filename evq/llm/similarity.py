@@ -14,7 +14,8 @@ bound what two of them can share; so does a sketch, the parities of a set's shin
 shingles have sketches that differ in d classes at most, and similar sets of n and m differ in (n + m) / 9. First each text of a
 bucket is tested against the next ones and the bucket's first, together with the pairs that the fingerprints propose; then,
 across the components found so far, against those further off; last against all the rest of the bucket. A pair inside a component needs
-no test. So a group of many copies costs its size, not its square, and the components are those of all links.
+no test. So a group of many copies costs its size, not its square, and the components are those of all links. Each round reads the texts
+again and makes the sets of those that its pairs name, which are removed after it.
 
 Texts of equal sets are one node; all texts without words are one. No rows in, none out.
 """
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 
 from evq.llm.decontamination import shingles
 from evq.llm.graph import components
-from evq.llm.shared import LOWER, importable, mixed, owners, pieces, shuffles_removed, spans, word_hashes, written
+from evq.llm.shared import LOWER, importable, mixed, owners, pieces, remove, shuffles_removed, spans, word_hashes, written, written_at
 
 SHINGLE = 5
 #: Similarity as a fraction: four fifths.
@@ -275,16 +276,17 @@ def verified_in_slices(whole: DataFrame, pairs: DataFrame, bytes_a_set: float) -
 def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> DataFrame:
     """(a, b): links whose components are those of all pairs of nodes that are similar; ``close``: pairs to test first."""
     shared, close = written(buckets(found), "buckets"), written(close, "close")
-    wanted = shared.select("fp").unionByName(close.select(F.explode(F.array("a", "b")).alias("fp"))).distinct()
-    whole = written(shingle_sets(docs, row, found, wanted), "sets")
-    bytes_a_set = 8 * (whole.agg(F.avg(F.size("shingles"))).first()[0] or 0)
     sketch = written(found.where(F.size("prefix") > 0).groupBy("fp").agg(F.first("sketch").alias("sketch")), "sketches")
     # sketches are the widest column: rows get theirs by the shuffle that tells their root, and carry it to their bucket only
     all_found, rooted = None, shared.withColumn("root", F.col("fp")).join(sketch.hint("merge"), "fp")
     for low, high in ROUNDS:
         tries = candidate_pairs(rooted, low, high)
-        tries = tries if all_found is not None else tries.unionByName(close).distinct()
-        now = verified_in_slices(whole, written(tries, "pairs"), bytes_a_set)
+        tries = written(tries if all_found is not None else tries.unionByName(close).distinct(), "pairs")
+        # sets take more room than the texts: a round has those of the nodes that its pairs name, not of all that share a shingle
+        whole, path = written_at(shingle_sets(docs, row, found, tries.select(F.explode(F.array("a", "b")).alias("fp")).distinct()), "sets")
+        bytes_a_set = 8 * (whole.agg(F.avg(F.size("shingles"))).first()[0] or 0)
+        now = verified_in_slices(whole, tries, bytes_a_set)
+        remove(docs.sparkSession, path)
         all_found = now if all_found is None else all_found.unionByName(now)
         if high is not None:
             part = components(all_found).select(F.col("node").alias("fp"), "root")

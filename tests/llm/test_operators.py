@@ -245,6 +245,22 @@ def test_pairs_are_verified_in_slices(spark, monkeypatch):
     assert len(done) == similarity.MOST_SLICES
 
 
+def test_sets_are_made_of_tested_pairs_only(spark, monkeypatch):
+    """Texts that share shingles of their prefixes, but are not near by their sketches, are never written as whole sets."""
+    rng = random.Random(29)
+    words = lambda n: [f"w{rng.randrange(10**6)}" for _ in range(n)]
+    texts, whole = [], words(60)
+    for _ in range(10):
+        run = words(20)
+        texts += [" ".join(words(20) + run + words(20)) for _ in range(2)]
+    texts += [" ".join(whole), " ".join(whole[:-1] + ["other"])]
+    named, make = [], similarity.shingle_sets
+    monkeypatch.setattr(similarity, "shingle_sets", lambda docs, row, found, wanted: named.append(wanted.count()) or make(docs, row, found, wanted))
+    got = simhash_dedup.keepers(frame(spark, list(enumerate(texts))), similar=True)
+    assert sorted(r.doc_id for r in got.collect()) == list(range(21))
+    assert max(named) == 2
+
+
 def test_components(spark):
     rng = random.Random(4)
     edges = [(k, k + 1) for k in range(0, 40)] + [(100, k) for k in range(101, 130)] + [(rng.randrange(200, 260), rng.randrange(200, 260)) for _ in range(40)] + [(-5, 3), (7, 7)]
