@@ -101,6 +101,17 @@ def test_experiments_have_all_databases_and_variants(spark, sf):
     assert E.relation(selected).count() == 4 * 4 * 2
 
 
+def test_sql_matching_makes_no_row_a_match(spark, monkeypatch):
+    """A long stream of few values has about the cube of its events as matches of three terms; SQL keeps a row a binding."""
+    rng = random.Random(31)
+    streams = [[("a", "x")] * 3000, *([(rng.choice("abc"), rng.choice(["x", "y", None])) for _ in range(rng.randrange(1, 9))] for _ in range(40))]
+    db = from_literals(spark, streams, ["s", "t"]).stored()
+    queries = [Q.parse(t) for t in ("(a,_)", "(_,x0);(_,x0);(a,_)", "(x0,x1);(x0,_);(_,x1)", "(x0,_);(x1,x2);(x1,_);(x0,x2)", "(b,_);(c,y)", "(x0,y);(x0,y)")]
+    want = {(r.query, r.support) for r in match.supports(db, queries).collect()}
+    monkeypatch.setattr(Q, "to_sql", lambda *a, **k: pytest.fail("a self-join with a row for each match"))
+    assert {(r.query, r.support) for r in match.supports(db, queries, "sql").collect()} == want
+
+
 def test_matchers_agree(spark, sf):
     db = DATABASES["f1"](spark, sf).stored()
     queries = [Q.parse(t) for t in registry.MATCHED["f1"]]
