@@ -101,6 +101,20 @@ def test_experiments_have_all_databases_and_variants(spark, sf):
     assert E.relation(selected).count() == 4 * 4 * 2
 
 
+def test_a_query_is_taken_apart_once_for_all_streams(monkeypatch):
+    """Parents and last symbols depend on the query alone: testing a query on many streams works them out once."""
+    import evq.stream
+
+    rng, calls, plain = random.Random(37), [], evq.stream.last_group
+    streams = [Stream([(rng.choice(["m1", "m2", None]), rng.choice(["n1", "n2"])) for _ in range(6)]) for _ in range(30)]
+    queries = [Q.parse(t) for t in ("(m1,_)", "(m1,n1)", "(m1,n1);(_,n2)", "(x0,n1);(x0,_)", "(x0,_);(x0,_);(x0,_)", "(x0,x1);(x1,x0)", "(x0,x1);(x0,x1)")]
+    monkeypatch.setattr(evq.stream, "last_group", lambda q: calls.append(q) or plain(q))
+    brute = lambda s, q: any(all(all(c is None or e[j] is not None and (e[j] == c if isinstance(c, str) else bound.setdefault((j, c), e[j]) == e[j]) for j, c in enumerate(t)) for t, e in zip(q, pick, strict=True)) for pick in itertools.combinations(s.events, len(q)) for bound in [{}])
+    for q in [q for q in queries if Q.format(q) != "(x0,x1);(x1,x0)"]:
+        assert [s.matches(q) for s in streams] == [brute(s, q) for s in streams]
+    assert calls and len(calls) == len(set(calls))
+
+
 def test_sql_matching_makes_no_row_a_match(spark, monkeypatch):
     """A long stream of few values has about the cube of its events as matches of three terms; SQL keeps a row a binding."""
     rng = random.Random(31)
