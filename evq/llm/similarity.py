@@ -26,7 +26,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from evq.llm.decontamination import shingles
@@ -44,7 +44,7 @@ CLASSES = 512
 ROUNDS = ((1, 3), (3, 129), (129, None))
 #: Pairs of a bucket that are looked at at once.
 PAIRS = 1 << 20
-#: Bytes of sets that pairs carry from which they are verified in slices, and how many slices at most: each slice's shuffle is gone when the next begins.
+#: Bytes of sets that pairs carry from which they are verified in slices, and how many slices at most (62): each slice's shuffle is gone when the next begins.
 SLICE_BYTES, MOST_SLICES = 64 << 20, 4
 _NODE = np.uint64(0xA24BAED4963EE407)
 
@@ -233,19 +233,32 @@ def candidate_pairs(rooted: DataFrame, low: int, high: int | None) -> DataFrame:
     return rooted.repartition("key").sortWithinPartitions("key", "n", "fp").mapInArrow(of, "a long, b long").distinct()
 
 
+def _class_of(node: str) -> Column:
+    """Which of ``MOST_SLICES`` classes a node is of; a slice has one of them or several whole ones."""
+    return F.pmod(F.xxhash64(node), F.lit(MOST_SLICES))
+
+
+def named_by(pairs: DataFrame) -> DataFrame:
+    """(fp, partners): the nodes of ``pairs``, and as bits the classes of those nodes ``a`` that they are the ``b`` of."""
+    own = pairs.select(F.col("a").alias("fp"), F.lit(0).cast("long").alias("bit"))
+    other = pairs.select(F.col("b").alias("fp"), F.call_function("shiftleft", F.lit(1).cast("long"), _class_of("a").cast("int")).alias("bit"))
+    return own.unionByName(other).groupBy("fp").agg(F.bit_or("bit").alias("partners"))
+
+
 def shingle_sets(docs: DataFrame, row: str, found: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(fp, shingles): the whole sets of the nodes ``wanted`` (fp)."""
-    rows = found.join(wanted, "fp", "left_semi").groupBy("fp").agg(F.min("row").alias(row))
+    """(fp, partners, shingles): the whole sets of the nodes ``wanted`` (fp, partners)."""
+    rows = found.select("fp", "row").join(wanted, "fp").groupBy("fp").agg(F.min("row").alias(row), F.first("partners").alias("partners"))
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fp = batch.column("fp")
+            fp, partners = batch.column("fp"), batch.column("partners")
             for low, high, data, at in pieces(batch.column("text")):
                 own, shingle = sets(data, at)
                 cut = np.searchsorted(own, np.arange(high - low + 1)).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([fp.slice(low, high - low), pa.ListArray.from_arrays(pa.array(cut), pa.array(shingle.view(np.int64)))], names=["fp", "shingles"])
+                whole = pa.ListArray.from_arrays(pa.array(cut), pa.array(shingle.view(np.int64)))
+                yield pa.RecordBatch.from_arrays([fp.slice(low, high - low), partners.slice(low, high - low), whole], names=["fp", "partners", "shingles"])
 
-    return docs.select(row, "text").join(rows.hint("merge"), row).select("fp", "text").mapInArrow(of, "fp long, shingles array<long>")
+    return docs.select(row, "text").join(rows.hint("merge"), row).select("fp", "partners", "text").mapInArrow(of, "fp long, partners long, shingles array<long>")
 
 
 def verified(whole: DataFrame, pairs: DataFrame, whole_of_a: DataFrame | None = None) -> DataFrame:
@@ -263,12 +276,14 @@ def verified(whole: DataFrame, pairs: DataFrame, whole_of_a: DataFrame | None =
 
 
 def verified_in_slices(whole: DataFrame, pairs: DataFrame, bytes_a_set: float) -> DataFrame:
-    """``verified``, written, a slice of the nodes ``a`` at a time: every pair is in one slice."""
+    """``verified``, written, a slice of the nodes ``a`` at a time: every pair is in one slice. Where ``whole`` has ``partners``, a slice moves only the sets that its pairs name."""
     n = min(MOST_SLICES, max(1, -(-int(pairs.count() * bytes_a_set) // SLICE_BYTES)))
     out = None
     for k in range(n):
-        mine = lambda c, k=k: F.pmod(F.xxhash64(c), F.lit(n)) == k
-        now = written(verified(whole, pairs.where(mine("a")), whole.where(mine("fp"))), "similar")
+        mine = lambda c, k=k: F.pmod(_class_of(c), F.lit(n)) == k
+        bits = sum(1 << c for c in range(k, MOST_SLICES, n))
+        named = whole.where(F.col("partners").bitwiseAND(F.lit(bits)) != 0) if "partners" in whole.columns else whole
+        now = written(verified(named, pairs.where(mine("a")), whole.where(mine("fp"))), "similar")
         out = now if out is None else out.unionByName(now)
     return out
 
@@ -283,7 +298,7 @@ def links(docs: DataFrame, row: str, found: DataFrame, close: DataFrame) -> Data
         tries = candidate_pairs(rooted, low, high)
         tries = written(tries if all_found is not None else tries.unionByName(close).distinct(), "pairs")
         # sets take more room than the texts: a round has those of the nodes that its pairs name, not of all that share a shingle
-        whole, path = written_at(shingle_sets(docs, row, found, tries.select(F.explode(F.array("a", "b")).alias("fp")).distinct()), "sets")
+        whole, path = written_at(shingle_sets(docs, row, found, named_by(tries)), "sets")
         bytes_a_set = 8 * (whole.agg(F.avg(F.size("shingles"))).first()[0] or 0)
         now = verified_in_slices(whole, tries, bytes_a_set)
         remove(docs.sparkSession, path)

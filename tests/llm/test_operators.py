@@ -245,6 +245,22 @@ def test_pairs_are_verified_in_slices(spark, monkeypatch):
     assert len(done) == similarity.MOST_SLICES
 
 
+def test_slices_move_only_the_sets_that_their_pairs_name(spark, monkeypatch):
+    monkeypatch.setattr(similarity, "SLICE_BYTES", 1000)
+    rng = random.Random(31)
+    rows = [(i, prose(rng, 40)) for i in range(80)]
+    docs = numbered(spark.createDataFrame(rows, "doc_id long, text string"))
+    found = written(similarity.signatures(docs, "evq_row", lambda hashes, at: np.zeros(len(at) - 1, np.uint64)), "signatures")
+    fp = [r.fp for r in found.orderBy("doc_id").collect()]
+    pairs = spark.createDataFrame([(min(x), max(x)) for x in zip(fp[::2], fp[1::2], strict=True)], "a long, b long")
+    whole = written(similarity.shingle_sets(docs, "evq_row", found, similarity.named_by(pairs)), "sets")
+    moved, test = [], similarity.verified
+    monkeypatch.setattr(similarity, "verified", lambda whole, pairs, whole_of_a: moved.append(whole.count() + whole_of_a.count()) or test(whole, pairs, whole_of_a))
+    got = similarity.verified_in_slices(whole, pairs.unionByName(pairs.limit(0)), 400.0)
+    assert got.count() == 0 and whole.count() == 80 and len(moved) == similarity.MOST_SLICES
+    assert sum(moved) <= 2 * 80  # each node once as a or b, and once more where a slice has it without need
+
+
 def test_sets_are_made_of_tested_pairs_only(spark, monkeypatch):
     """Texts that share shingles of their prefixes, but are not near by their sketches, are never written as whole sets."""
     rng = random.Random(29)
