@@ -2,18 +2,18 @@
 
 Symbols are words (A-Z as a-z, split at white space) and one end a text. The root holds the smoothed unigram
 shares (c + 1) / (N + V + 1) of all words of the training texts. A state is a context of one or two words that occurs
-``CONTEXT_TIMES`` as often as a symbol must, and whose next-symbol distribution diverges from that of its suffix by more than its
+more than once, and whose next-symbol distribution diverges from that of its suffix by more than its
 description costs (count times divergence above half the logarithm of N for each symbol it keeps). A state keeps the symbols
-that follow it ``SYMBOL_ROOT`` times the root of N or more often, takes ``DISCOUNT`` off each count, and gives what is left to its suffix,
-so distributions sum to one. Suffixes of states are states. A symbol is scored in the state of the longest suffix before it.
+that follow it more than once, however large the corpus, takes ``DISCOUNT`` off each count, and gives what is left to its suffix,
+so distributions sum to one. (A context that occurs once never pays for its description.) Suffixes of states are states. A symbol is scored in the state of the longest suffix before it.
 
-Sizes: the least counts grow with the root of N, so what is kept grows with the corpus as its root does, and is a table. The tree is cut
+Sizes: all that repeats is kept, which grows with the corpus and is a table. The tree is cut
 by a context's last word into parts of about ``PART_PAIRS`` pairs, each closed under suffixes; a part is built, broadcast, and scores all
 symbols after its words in a pass of its own. Word counts are a table that grows with the corpus and is never collected. Words of
 at least ``COMMON_SHARE`` (at most 1 / share) are broadcast; other words of a text go by a shuffle to their counts, and no such word
-is frequent enough to make a hot key. Frequent pairs are found exactly in two passes: what is frequent in the corpus is frequent in a
-block of it, so blocks propose (packed, a row a bucket) and a second pass counts; where blocks would propose too much, all
-pairs are counted by a shuffle.
+is frequent enough to make a hot key. Pairs that occur more than once are found by counting all pairs by a shuffle (packed, a row a block and bucket). Where pairs must be so
+frequent that blocks hide some, there are two passes: what is frequent in the corpus is frequent in a block of it, so blocks
+propose and a second pass counts, or all pairs are counted where blocks would propose too much.
 
 Null and empty texts are the end symbol alone. Without training texts every word has probability 1 over 1. Repeated rows are scored each;
 only doc_id and text are read, so other columns may have any names. An empty table gives no rows.
@@ -31,7 +31,9 @@ from pyspark.sql import functions as F
 
 from evq.llm.shared import LOWER, importable, mixed, numbered, owners, pieces, spans, word_hashes, written
 
-SYMBOL_ROOT, CONTEXT_TIMES, COMMON_SHARE = 0.01, 4, 1e-7
+COMMON_SHARE = 1e-7
+#: Times that a pair, and a context, must occur.
+LEAST = 2
 #: Pairs of a part of the tree.
 PART_PAIRS = 2_000_000
 DISCOUNT = 0.75
@@ -187,9 +189,9 @@ def frequent_pairs(texts: DataFrame, words: Words, least: float) -> DataFrame:
                 first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
                 n = np.diff(np.r_[first, len(key)])
                 key, n = key[first[n >= need]], n[n >= need]
-                found.append((np.full(len(key), depth, np.int32), names[key >> _SHIFT], key & np.int64(0xFFFFFFFF), n.astype(np.int64)))
+                found.append((np.full(len(key), depth, np.int8), names[key >> _SHIFT], (key & np.int64(0xFFFFFFFF)).astype(np.int32), n.astype(np.int32)))
             columns = [np.concatenate(x) for x in zip(*found, strict=True)]
-            bucket = (mixed(columns[1].view(np.uint64) ^ mixed(columns[2].view(np.uint64))) % np.uint64(buckets)).astype(np.int64)
+            bucket = (mixed(columns[1].view(np.uint64) ^ mixed(columns[2].astype(np.uint64))) % np.uint64(buckets)).astype(np.int64)
             order = np.argsort(bucket, kind="stable")
             cut = np.searchsorted(bucket[order], np.arange(buckets + 1)).astype(np.int32)
             full = np.flatnonzero(np.diff(cut))
@@ -200,7 +202,7 @@ def frequent_pairs(texts: DataFrame, words: Words, least: float) -> DataFrame:
     def summed(key: tuple[pa.Scalar, ...], rows: pa.Table, hidden: int) -> pa.Table:
         """The pairs of a bucket that may be frequent: those counted, with what other blocks may hide."""
         each = [rows.column(k).combine_chunks() for k in ("depth", "context", "symbol", "c")]
-        depth, context, symbol, c = (x.flatten().to_numpy(zero_copy_only=False) for x in each)
+        depth, context, symbol, c = (x.flatten().to_numpy(zero_copy_only=False).astype(np.int64) for x in each)
         spare = np.repeat(rows.column("spare").to_numpy(), np.diff(each[0].offsets.to_numpy()))
         order = np.lexsort((symbol, context, depth))
         d, x, s = depth[order], context[order], symbol[order]
@@ -208,16 +210,27 @@ def frequent_pairs(texts: DataFrame, words: Words, least: float) -> DataFrame:
         total = np.add.reduceat(c[order], first) if len(d) else np.zeros(0, np.int64)
         known = np.add.reduceat(spare[order], first) if len(d) else np.zeros(0, np.int64)
         ok = total + hidden - known >= least
-        return pa.table({"depth": d[first][ok], "context": x[first][ok], "symbol": s[first][ok], "c": total[ok]})
+        return pa.table({"depth": d[first][ok].astype(np.int32), "context": x[first][ok], "symbol": s[first][ok], "c": total[ok]})
+
+    def packed_again(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+        """The frequent pairs of a bucket, in one row."""
+        found = summed(key, rows, 0)
+        lists = {c: pa.ListArray.from_arrays(pa.array([0, len(found)], pa.int32()), found.column(c).combine_chunks()) for c in found.column_names}
+        return pa.table({"bucket": pa.array([key[0].as_py()], pa.int32()), **lists})
 
     def counted(all_of_them: bool) -> tuple[DataFrame, int]:
-        packed = texts.select("text").mapInArrow(lambda b: proposed(b, all_of_them), "bucket int, spare long, depth array<int>, context array<long>, symbol array<long>, c array<long>")
+        packed = texts.select("text").mapInArrow(lambda b: proposed(b, all_of_them), "bucket int, spare long, depth array<tinyint>, context array<long>, symbol array<int>, c array<int>")
+        if all_of_them:  # nothing is hidden: what blocks hold is only shuffled, and what of it is frequent is written
+            whole = written(packed.where("bucket >= 0").groupBy("bucket").applyInArrow(packed_again, "bucket int, depth array<int>, context array<long>, symbol array<long>, c array<long>"), "proposed")
+            return whole.select(F.explode(F.arrays_zip("depth", "context", "symbol", "c")).alias("p")).select("p.depth", "p.context", "p.symbol", "p.c"), 0
         packed = written(packed, "proposed")
         hidden = packed.where("bucket = -1").agg(F.sum("spare")).first()[0] or 0
         return packed.where("bucket >= 0").groupBy("bucket").applyInArrow(lambda k, t: summed(k, t, hidden), "depth int, context long, symbol long, c long"), hidden
 
     # a group holds a bucket: as the corpus grows, buckets grow in number and not in size
     buckets = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-2 * words.total // BUCKET_PAIRS))
+    if share * BLOCK <= 1:
+        return counted(True)[0]
     maybe, hidden = counted(False)
     if hidden == 0:
         return maybe
@@ -357,9 +370,8 @@ class Model:
         depth, context, symbol, c = (found.column(k).to_numpy() for k in ("depth", "context", "symbol", "c"))
         mine = (context & np.int64(0xFFFFFFFF)) % self.parts == part
         pairs = [(context[mine & (depth == d)], symbol[mine & (depth == d)], c[mine & (depth == d)].astype(float)) for d in (1, 2)]
-        need = max(4.0, CONTEXT_TIMES * self.least)
-        often = np.flatnonzero((self.words.counts >= need) & (np.arange(self.words.end) % self.parts == part))
-        two = (depth == 1) & (symbol != self.words.end) & (c >= need) & (symbol % self.parts == part)
+        often = np.flatnonzero((self.words.counts >= self.least) & (np.arange(self.words.end) % self.parts == part))
+        two = (depth == 1) & (symbol != self.words.end) & (symbol % self.parts == part)
         contexts = context[two] << _SHIFT | symbol[two]
         order = np.argsort(contexts)
         sizes = [(often, self.words.counts[often].astype(float)), (contexts[order], c[two][order].astype(float))]
@@ -376,9 +388,8 @@ def trained(texts: DataFrame) -> Model:
     hashes, count = common.column("h").to_numpy(), common.column("c").to_numpy()
     order = np.argsort(hashes)
     words = Words(hashes[order], count[order], ends, total, distinct + (ends > 0))
-    least = max(2.0, SYMBOL_ROOT * total ** 0.5)
-    pairs = written(frequent_pairs(texts, words, least), "pairs")
-    return Model(words, counts, pairs, least, max(1, -(-pairs.count() // PART_PAIRS)))
+    pairs = written(frequent_pairs(texts, words, LEAST), "pairs")
+    return Model(words, counts, pairs, LEAST, max(1, -(-pairs.count() // PART_PAIRS)))
 
 
 def scored(docs: DataFrame, training: Column) -> DataFrame:

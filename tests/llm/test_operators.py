@@ -539,6 +539,15 @@ def test_suffix_tree_base_scores_and_probabilities(spark, odd_rows, monkeypatch)
         assert abs(p.sum() + tree.levels[0].left[state] * unseen - 1) < 1e-9
 
 
+def test_texts_that_occur_twice_are_told_apart_in_a_large_corpus(spark):
+    rng = random.Random(37)
+    fresh = lambda: " ".join(f"w{rng.randrange(2000)}" for _ in range(80))
+    rows = [(i, fresh()) for i in range(1000)] + [(2000 + i, t) for t in [fresh() for _ in range(5)] for i in (0, 1)]
+    got = suffix_tree_lm.scored(spark.createDataFrame(rows, "doc_id long, text string"), F.lit(True)).collect()
+    a_token = lambda r: r.score / r.n_tokens
+    assert min(a_token(r) for r in got if r.doc_id >= 2000) > max(a_token(r) for r in got if r.doc_id < 2000) + 0.5
+
+
 def test_frequent_pairs_are_exact(spark, monkeypatch):
     rng = random.Random(13)
     texts = [" ".join(rng.choice("abcdefgh") for _ in range(rng.randrange(1, 60))) for _ in range(400)]
