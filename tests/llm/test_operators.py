@@ -405,6 +405,14 @@ def test_lines_of_a_template_meet_in_tiles(spark, monkeypatch):
         assert {r.doc_id: r.links for r in got} == {i: degree[t] for i, t in rows}
 
 
+def test_a_replaced_word_keeps_the_link_of_long_lines(spark):
+    rng = random.Random(41)
+    line = " ".join(rng.choice(WORDS) for _ in range(90))
+    rows = [(1, line), (2, line[:200] + "zebra" + line[205:]), (3, " ".join(rng.choice(WORDS) for _ in range(90)))]
+    assert len(line) > 384 and brute_distance(rows[0][1], rows[1][1]) > 2
+    assert {r.doc_id: r.links for r in line_dedup.classes(frame(spark, rows)).select("doc_id", "links").collect()} == {1: 1, 2: 1, 3: 0}
+
+
 def test_line_dedup(spark, odd_rows):
     rng = random.Random(6)
     base = ["".join(rng.choice("abcdeé ") for _ in range(n)) for n in (9, 10, 11, 15, 19, 20, 21, 22, 25, 40, 90, 151, 260, 420)]
