@@ -7,11 +7,16 @@ description costs (count times divergence above half the logarithm of N for each
 that follow it more than once, however large the corpus, takes ``DISCOUNT`` off each count, and gives what is left to its suffix,
 so distributions sum to one. (A context that occurs once never pays for its description.) Suffixes of states are states. A symbol is scored in the state of the longest suffix before it.
 
-Sizes: all that repeats is kept, which grows with the corpus and is a table. The tree is cut
-by a context's last word into parts of about ``PART_PAIRS`` pairs, each closed under suffixes; a part is built, broadcast, and scores all
-symbols after its words in a pass of its own. Word counts are a table that grows with the corpus and is never collected. Words of
-at least ``COMMON_SHARE`` (at most 1 / share) are broadcast; other words of a text go by a shuffle to their counts, and no such word
-is frequent enough to make a hot key. Pairs that occur more than once are found by counting all pairs by a shuffle (packed, a row a block and bucket). Where pairs must be so
+Sizes: all that repeats is kept, which grows with the corpus, and no part of it passes through the driver. ``scored`` sends each place of each text
+once, to the bucket of the word before it, where everything is that its tree needs: what follows the word, and what follows it after
+each other word. A bucket counts its training places, builds its tree and scores its places; sums by text go back to the block that the texts came from. A
+word of over ``HOT`` places has several buckets, by the word before it, and gets what follows it (counted before, by a shuffle of sums) in each; so has
+a pair of words of over ``HOT`` places, whose places are dealt anyhow. Such a word is a state without being asked. Word counts are a table that grows with the corpus
+and is never collected. Words of at least ``COMMON_SHARE`` (at most 1 / share) are broadcast; other words of a text go by a shuffle to their counts, and no such word
+is frequent enough to make a hot key.
+
+``trained`` makes the same tree as a model that can be looked into, cut by a context's last word into parts of about ``PART_PAIRS`` pairs, which the driver holds
+one at a time; its pairs are counted by a shuffle (packed, a row a block and bucket). Where pairs must be so
 frequent that blocks hide some, there are two passes: what is frequent in the corpus is frequent in a block of it, so blocks
 propose and a second pass counts, or all pairs are counted where blocks would propose too much.
 
@@ -43,6 +48,8 @@ BLOCK = 1 << 21
 BUCKET_PAIRS = 1 << 20
 #: Proposals beyond which pairs are counted by a shuffle of all of them instead.
 PROPOSALS = 8_000_000
+#: Places after a word, or a pair of words, from which it has several buckets; places of a bucket; rows of the input that a block of places may span.
+HOT, BUCKET_PLACES, SPAN = 1 << 20, 1 << 21, 1 << 15
 _SHIFT = np.int64(32)
 
 
@@ -291,8 +298,8 @@ class Level:
         return out
 
 
-def grown(words: Words, pairs: list[tuple[np.ndarray, np.ndarray, np.ndarray]], sizes: list[tuple[np.ndarray, np.ndarray]]) -> list[Level]:
-    """The tree. ``pairs``: by depth, contexts, symbols and counts; ``sizes``: by depth, sorted contexts that may be states and how often they occur."""
+def grown(words: Words, pairs: list[tuple[np.ndarray, np.ndarray, np.ndarray]], sizes: list[tuple[np.ndarray, np.ndarray]], hot: np.ndarray) -> list[Level]:
+    """The tree. ``pairs``: by depth, contexts, symbols and counts; ``sizes``: by depth, sorted contexts that may be states and how often they occur; ``hot``: words that are states."""
     root, price = words.shares(), 0.5 * np.log(max(2, words.total))
     levels: list[Level] = []
     for depth, ((context, symbol, count), (may, size)) in enumerate(zip(pairs, sizes, strict=True), 1):
@@ -309,7 +316,7 @@ def grown(words: Words, pairs: list[tuple[np.ndarray, np.ndarray, np.ndarray]],
         rest, rest_below = size - np.bincount(at, count, len(may)), 1 - np.bincount(at, below, len(may))
         with np.errstate(divide="ignore", invalid="ignore"):
             ratio += np.where(rest > 0, rest * np.log(np.maximum(rest, 1e-12) / np.maximum(size, 1) / np.maximum(rest_below, 1e-12)), 0)
-        state = (kept > 0) & (ratio > price * (kept + 1))
+        state = (kept > 0) & ((ratio > price * (kept + 1)) | (depth == 1) & np.isin(may, hot))
         levels.append(_level(may, size, at, symbol, count, state))
         if depth == 2 and len(levels[1].contexts):  # suffixes of states are states
             suffix = np.unique(levels[1].contexts & np.int64(0xFFFFFFFF))
@@ -375,11 +382,11 @@ class Model:
         contexts = context[two] << _SHIFT | symbol[two]
         order = np.argsort(contexts)
         sizes = [(often, self.words.counts[often].astype(float)), (contexts[order], c[two][order].astype(float))]
-        return Tree(self.words, grown(self.words, pairs, sizes), part, self.parts)
+        return Tree(self.words, grown(self.words, pairs, sizes, np.flatnonzero(self.words.counts > HOT)), part, self.parts)
 
 
-def trained(texts: DataFrame) -> Model:
-    """A model of all ``texts``."""
+def common_words(texts: DataFrame) -> tuple[Words, DataFrame]:
+    """The common words of all ``texts``, and the table of all word counts (h, c)."""
     counts = written(word_counts(texts), "words")
     ends = texts.count()
     n_words, distinct = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
@@ -387,31 +394,230 @@ def trained(texts: DataFrame) -> Model:
     common = counts.where(F.col("c") >= COMMON_SHARE * total).toArrow()  # at most 1 / COMMON_SHARE rows
     hashes, count = common.column("h").to_numpy(), common.column("c").to_numpy()
     order = np.argsort(hashes)
-    words = Words(hashes[order], count[order], ends, total, distinct + (ends > 0))
+    return Words(hashes[order], count[order], ends, total, distinct + (ends > 0)), counts
+
+
+def trained(texts: DataFrame) -> Model:
+    """A model of all ``texts``."""
+    words, counts = common_words(texts)
     pairs = written(frequent_pairs(texts, words, LEAST), "pairs")
     return Model(words, counts, pairs, LEAST, max(1, -(-pairs.count() // PART_PAIRS)))
 
 
+@dataclass
+class Hot:
+    """Words of over ``HOT`` places with their first bucket and how many they have, and pairs of words of over ``HOT`` places with how often they occur."""
+
+    words: np.ndarray
+    first: np.ndarray
+    many: np.ndarray
+    pairs: np.ndarray
+    sizes: np.ndarray
+    calm: int
+
+    def word(self, w: np.ndarray) -> np.ndarray:
+        return _found(self.words, w)
+
+    def pair(self, v: np.ndarray, w: np.ndarray) -> np.ndarray:
+        return np.where(v >= 0, _found(self.pairs, v << _SHIFT | w), -1)
+
+    def buckets(self, v: np.ndarray, w: np.ndarray, s: np.ndarray, doc: np.ndarray) -> np.ndarray:
+        """The bucket of each place: word before the last, last word, symbol, text."""
+        out = (mixed(w.astype(np.uint64)) % np.uint64(self.calm)).astype(np.int64)
+        at = self.word(w)
+        some = np.flatnonzero(at >= 0)
+        if len(some):
+            v, w, at = v[some], w[some], at[some]
+            loose = (v < 0) | (self.pair(v, w) >= 0)  # what follows is counted before, so any bucket of the word will do
+            deal = np.where(loose, s[some] << np.int64(20) ^ doc[some], v).view(np.uint64)
+            out[some] = self.first[at] + (mixed(deal + np.uint64(1)) % self.many[at].astype(np.uint64)).astype(np.int64)
+        return out
+
+
+def _found(known: np.ndarray, asked: np.ndarray) -> np.ndarray:
+    """The place of each in sorted ``known``, or -1."""
+    if not len(known):
+        return np.full(len(asked), -1, np.int64)
+    at = np.minimum(np.searchsorted(known, asked), len(known) - 1)
+    return np.where(known[at] == asked, at, -1)
+
+
+def following(texts: DataFrame, words: Words, contexts: np.ndarray, depth: int) -> DataFrame:
+    """(v, w, s, c): how often each symbol follows each of ``contexts`` (sorted; of one word: v is -1), from ``LEAST`` on."""
+    sent = texts.sparkSession.sparkContext.broadcast((words, contexts))
+
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, contexts = sent.value
+        for ids in _blocks(batches, words):
+            context, symbol = _grams(ids, words.end, depth)
+            at = _found(contexts, context)
+            key, n = np.unique(at[at >= 0] << _SHIFT | symbol[at >= 0], return_counts=True)
+            context = contexts[key >> _SHIFT]
+            v = context >> _SHIFT if depth == 2 else np.full(len(key), -1, np.int64)
+            columns = (v, context & np.int64(0xFFFFFFFF), key & np.int64(0xFFFFFFFF))
+            yield pa.RecordBatch.from_arrays([*(pa.array(x.astype(np.int32)) for x in columns), pa.array(n)], names=["v", "w", "s", "c"])
+
+    return texts.select("text").mapInArrow(of, "v int, w int, s int, c long").groupBy("v", "w", "s").agg(F.sum("c").alias("c")).where(F.col("c") >= LEAST)
+
+
+PLACES = "bucket int, f long, base long, v array<int>, w array<int>, s array<int>, doc array<short>, c array<long>"
+
+
+def hot_of(texts: DataFrame, words: Words) -> tuple[Hot, DataFrame | None]:
+    """What is hot in ``texts``, and what follows it, packed (``PLACES``) for each bucket that needs it."""
+    spark = texts.sparkSession
+    hot = np.flatnonzero(words.counts > HOT)
+    calm = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-2 * words.total // BUCKET_PLACES))
+    many = -(-words.counts[hot] // HOT)
+    plan = Hot(hot, calm + np.cumsum(many) - many, many, np.zeros(0, np.int64), np.zeros(0, np.int64), calm)
+    if not len(hot):
+        return plan, None
+    after = written(following(texts, words, hot, 1), "following")
+    often = after.where((F.col("c") > HOT) & (F.col("s") != words.end)).collect()  # a HOT-th of the corpus' places at most
+    if often:
+        pairs = np.array([r["w"] << 32 | r["s"] for r in often], np.int64)
+        ok = np.isin(pairs & np.int64(0xFFFFFFFF), hot)
+        order = np.argsort(pairs[ok])
+        plan.pairs, plan.sizes = pairs[ok][order], np.array([r["c"] for r in often], np.int64)[ok][order]
+        if len(plan.pairs):
+            after = after.unionByName(written(following(texts, words, plan.pairs, 2), "following"))
+    buckets = spark.createDataFrame(list(zip(hot.tolist(), plan.first.tolist(), many.tolist(), strict=True)), "w int, first int, many int")
+    packed = after.join(F.broadcast(buckets), "w").groupBy("w", "first", "many", F.pmod(F.xxhash64("v", "s"), F.lit(64)).alias("p")).agg(*(F.collect_list(x).alias(f"{x}s") for x in ("v", "s", "c")))
+    return plan, packed.select(
+        F.explode(F.sequence(F.col("first"), F.col("first") + F.col("many") - 1)).alias("bucket"), F.lit(0).cast("long").alias("f"), F.lit(-1).cast("long").alias("base"), F.col("vs").alias("v"),
+        F.transform("vs", lambda _: F.col("w")).alias("w"), F.col("ss").alias("s"), F.array().cast("array<short>").alias("doc"), F.col("cs").alias("c"))
+
+
+def places(plain: DataFrame, words: Words, plan: Hot) -> DataFrame:
+    """``PLACES``: a row for each block of texts and bucket, with the places of the texts whose word before is common, in order. A text is its row's offset, times two, and one more if it is learned from."""
+    sent = plain.sparkSession.sparkContext.broadcast((words, plan))
+
+    def packed(held: list[tuple[np.ndarray, np.ndarray]], f: int, base: int) -> pa.RecordBatch:
+        words, plan = sent.value
+        ids, doc = (np.concatenate(x) for x in zip(*held, strict=True))
+        w, v = _before(ids, words.end, 1), _before(ids, words.end, 2)
+        use = np.flatnonzero(w >= 0)
+        v, w, s, doc = v[use], w[use], ids[use], doc[use]
+        bucket = plan.buckets(v, w, s, doc)
+        order = np.lexsort((s, v, w, bucket))
+        bucket = bucket[order]
+        first = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, np.int64)
+        edges = pa.array(np.r_[first, len(bucket)].astype(np.int32))
+        n = len(first)
+        lists = [pa.ListArray.from_arrays(edges, pa.array(x[order].astype(np.int32))) for x in (v, w, s)]
+        lists.append(pa.ListArray.from_arrays(edges, pa.array(doc[order].astype(np.uint16).view(np.int16))))
+        none = pa.ListArray.from_arrays(pa.array(np.zeros(n + 1, np.int32)), pa.array(np.zeros(0, np.int64)))
+        return pa.RecordBatch.from_arrays([pa.array(bucket[first].astype(np.int32)), pa.array(np.full(n, f, np.int64)), pa.array(np.full(n, base, np.int64)), *lists, none], names=["bucket", "f", "base", "v", "w", "s", "doc", "c"])
+
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, _ = sent.value
+        held, size, f, base = [], 0, 0, 0
+        for batch in batches:
+            row = batch.column("row")
+            files, place = (row.field(k).to_numpy() for k in (0, 1))
+            learn = batch.column("learn").to_numpy(zero_copy_only=False).astype(np.int64)
+            for low, high, data, at in pieces(batch.column("text")):
+                ids, ids_at, _ = words.sequences(data, at)
+                while low < high:  # texts of one file, near each other
+                    if not held:
+                        f, base = int(files[low]), int(place[low])
+                    near = (files[low:high] == f) & (place[low:high] >= base) & (place[low:high] < base + SPAN)
+                    to = high if near.all() else low + int(np.argmin(near))
+                    if to > low:
+                        n = np.diff(ids_at[:to - low + 1])
+                        own = np.repeat((place[low:to] - base) * 2 + learn[low:to], n)
+                        held.append((ids[:ids_at[to - low]], own))
+                        size += len(own)
+                        ids, ids_at, low = ids[ids_at[to - low]:], ids_at[to - low:] - ids_at[to - low], to
+                    if size >= BLOCK or low < high:
+                        yield packed(held, f, base)
+                        held, size = [], 0
+        if held:
+            yield packed(held, f, base)
+
+    return plain.select("row", "learn", "text").mapInArrow(of, PLACES)
+
+
+def place_scores(packed: DataFrame, words: Words, plan: Hot) -> DataFrame:
+    """(row, score): of each text with places in ``packed``, the sum of the log10 probabilities of its places, by the tree of those that are learned from."""
+    sent = packed.sparkSession.sparkContext.broadcast((words, plan))
+
+    def bucket(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+        words, plan = sent.value
+        flat = lambda name: rows.column(name).combine_chunks().flatten().to_numpy().astype(np.int64)
+        v, w, s, c = flat("v"), flat("w"), flat("s"), flat("c")
+        n = np.diff(rows.column("v").combine_chunks().offsets.to_numpy())
+        base = rows.column("base").to_numpy()
+        told = np.repeat(base < 0, n)
+        given = tuple(x[told] for x in (v, w, s)) + (c,)
+        v, w, s = v[~told], w[~told], s[~told]
+        doc = rows.column("doc").combine_chunks().flatten().to_numpy().view(np.uint16).astype(np.int64)
+        learn = doc % 2 == 1
+        two = np.where(v >= 0, v << _SHIFT | w, -1)
+        pairs, sizes = [], []
+        for depth, context, counted in ((1, w, plan.word(w) >= 0), (2, two, (two < 0) | (plan.pair(v, w) >= 0))):
+            mine = learn & ~counted
+            x, y, many = _pairs(context[mine], s[mine])
+            own = given[0] < 0 if depth == 1 else given[0] >= 0
+            told_context = given[1][own] if depth == 1 else given[0][own] << _SHIFT | given[1][own]
+            first = np.flatnonzero(np.r_[True, x[1:] != x[:-1]]) if len(x) else np.zeros(0, np.int64)
+            may, size = x[first], np.add.reduceat(many, first) if len(first) else np.zeros(0, np.int64)
+            more = np.unique(told_context)
+            may, size = np.r_[may, more], np.r_[size, words.counts[more] if depth == 1 else plan.sizes[plan.pair(more >> _SHIFT, more & np.int64(0xFFFFFFFF))]]
+            order = np.argsort(may)
+            order = order[size[order] >= LEAST]
+            sizes.append((may[order], size[order].astype(float)))
+            ok = (many >= LEAST) & (y >= 0)
+            pairs.append((np.r_[x[ok], told_context], np.r_[y[ok], given[2][own]], np.r_[many[ok], given[3][own]].astype(float)))
+        levels = grown(words, pairs, sizes, plan.words)
+        p = levels[0].shares(levels[0].states(w), s, np.where(s >= 0, words.shares()[s], 1.0))
+        p = np.log10(levels[1].shares(np.where(two >= 0, levels[1].states(two), -1), s, p))
+        at, docs, sums, cut, names = 0, [], [], [0], []
+        for k in np.flatnonzero(base >= 0).tolist():
+            text = doc[at:at + n[k]] >> 1
+            total = np.bincount(text, p[at:at + n[k]])
+            some = np.flatnonzero(np.bincount(text))
+            docs.append(some.astype(np.int16))
+            sums.append(total[some])
+            cut.append(cut[-1] + len(some))
+            names.append(k)
+            at += n[k]
+        lists = [pa.ListArray.from_arrays(pa.array(np.array(cut, np.int32)), pa.array(np.concatenate(x) if x else np.zeros(0, t))) for x, t in ((docs, np.int16), (sums, np.float64))]
+        return pa.table({"f": rows.column("f").take(names), "base": rows.column("base").take(names), "doc": lists[0], "score": lists[1]})
+
+    def block(key: tuple[pa.Scalar, ...], rows: pa.Table) -> pa.Table:
+        f, base = (x.as_py() for x in key)
+        text, score = (rows.column(x).combine_chunks().flatten().to_numpy() for x in ("doc", "score"))
+        some = np.flatnonzero(np.bincount(text))
+        row = pa.StructArray.from_arrays([pa.array(np.full(len(some), f, np.int64)), pa.array(some + base)], names=["f", "i"])
+        return pa.table({"row": row, "score": np.bincount(text, score)[some]})
+
+    back = packed.groupBy("bucket").applyInArrow(bucket, "f long, base long, doc array<short>, score array<double>")
+    return back.groupBy("f", "base").applyInArrow(block, "row struct<f:long,i:long>, score double")
+
+
 def scored(docs: DataFrame, training: Column) -> DataFrame:
     """For every row of ``docs``: doc_id, n_tokens, n_known, train_tokens, base_score and score (log10); learns from the rows that ``training`` marks."""
     spark = docs.sparkSession
     importable(spark)
-    model = trained(docs.where(training).select("text"))
-    sent = spark.sparkContext.broadcast(model.tree(0))
+    texts = docs.where(training).select("text")
+    words, counts = common_words(texts)
+    sent = spark.sparkContext.broadcast(words)
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = sent.value
-        shares, end = np.log10(tree.words.shares()), tree.words.end
+        words = sent.value
+        shares, end = np.log10(words.shares()), words.end
         for batch in batches:
             row, doc = batch.column("row"), batch.column("doc_id")
             for low, high, data, at in pieces(batch.column("text")):
-                ids, ids_at, hashes = tree.words.sequences(data, at)
+                ids, ids_at, hashes = words.sequences(data, at)
                 own, n = owners(ids_at), high - low
                 known = ids >= 0
-                base = np.bincount(own, np.where(known, shares[ids], 0.0), n)
-                score = np.bincount(own, np.log10(tree.probabilities(ids)), n)
-                n_known = np.bincount(own, known & ((ids != end) | (tree.words.ends > 0)), n).astype(np.int64)
+                each = np.where(known, shares[ids], 0.0)
+                base = np.bincount(own, each, n)
+                score = np.bincount(own, np.where(_before(ids, end, 1) < 0, each, 0.0), n)  # other places are scored in their buckets
+                n_known = np.bincount(own, known & ((ids != end) | (words.ends > 0)), n).astype(np.int64)
                 # each other word once a text
                 rare = np.flatnonzero(~known)
                 o, h, times = _pairs(own[rare], hashes[rare])
@@ -420,35 +626,16 @@ def scored(docs: DataFrame, training: Column) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([row.slice(low, n), doc.slice(low, n), pa.array(np.diff(ids_at)), pa.array(n_known), pa.array(base), pa.array(score), *lists], names=["row", "doc_id", "n_tokens", "n_known", "base", "score", "rare", "times"])
 
     schema = f"row struct<f:long,i:long>, doc_id {kind}, n_tokens long, n_known long, base double, score double, rare array<long>, times array<long>"
-    plain = numbered(docs.select("doc_id", "text")).select(F.col("evq_row").alias("row"), "doc_id", "text")
-    first = written(plain.mapInArrow(of, schema), "scores")
+    plain = numbered(docs.select("doc_id", "text", F.coalesce(training, F.lit(False)).alias("learn"))).select(F.col("evq_row").alias("row"), "doc_id", "text", "learn")
+    first = written(plain.select("row", "doc_id", "text").mapInArrow(of, schema), "scores")
+    plan, told = hot_of(texts, words)
+    packed = places(plain, words, plan)
+    added = written(place_scores(packed if told is None else packed.unionByName(told), words, plan), "place_scores")
     spread = first.select("row", F.explode(F.arrays_zip("rare", "times")).alias("r")).select("row", F.col("r.rare").alias("h"), F.col("r.times").alias("times"))
-    size = model.words.total + model.words.distinct + 1
-    met = spread.join(model.counts, "h", "left").select("row", F.when(F.col("c") > 0, F.col("times")).otherwise(0).alias("n"), (F.col("times") * F.log10((F.coalesce("c", F.lit(0)) + 1) / F.lit(float(size)))).alias("s"))
+    size = words.total + words.distinct + 1
+    met = spread.join(counts, "h", "left").select("row", F.when(F.col("c") > 0, F.col("times")).otherwise(0).alias("n"), (F.col("times") * F.log10((F.coalesce("c", F.lit(0)) + 1) / F.lit(float(size)))).alias("s"))
     rest = met.groupBy("row").agg(F.sum("n").alias("rare_known"), F.sum("s").alias("rare_score"))
     zero = lambda c: F.coalesce(F.col(c), F.lit(0))
-    score = F.col("score") + zero("rare_score")
-    if model.parts > 1:
-        added = written(_part_scores(plain, model.tree(1)), "part_scores")
-        for k in range(2, model.parts):
-            added = added.unionByName(written(_part_scores(plain, model.tree(k)), "part_scores"))
-        first = first.join(added.groupBy("row").agg(F.sum("score").alias("added")), "row")
-        score += F.col("added")
-    return first.join(rest, "row", "left").select(
-        "doc_id", "n_tokens", (F.col("n_known") + zero("rare_known")).alias("n_known"), F.lit(model.words.total).cast("long").alias("train_tokens"),
-        (F.col("base") + zero("rare_score")).alias("base_score"), score.alias("score"))
-
-
-def _part_scores(plain: DataFrame, tree: Tree) -> DataFrame:
-    """(row, score): what the symbols after one part's words add to the score of each row."""
-    sent = plain.sparkSession.sparkContext.broadcast(tree)
-
-    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = sent.value
-        for batch in batches:
-            for low, high, data, at in pieces(batch.column("text")):
-                ids, ids_at, _ = tree.words.sequences(data, at)
-                score = np.bincount(owners(ids_at), np.log10(tree.probabilities(ids)), high - low)
-                yield pa.RecordBatch.from_arrays([batch.column("row").slice(low, high - low), pa.array(score)], names=["row", "score"])
-
-    return plain.select("row", "text").mapInArrow(of, "row struct<f:long,i:long>, score double")
+    return first.join(added.withColumnRenamed("score", "added"), "row", "left").join(rest, "row", "left").select(
+        "doc_id", "n_tokens", (F.col("n_known") + zero("rare_known")).alias("n_known"), F.lit(words.total).cast("long").alias("train_tokens"),
+        (F.col("base") + zero("rare_score")).alias("base_score"), (F.col("score") + zero("added") + zero("rare_score")).alias("score"))

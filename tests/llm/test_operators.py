@@ -556,6 +556,32 @@ def test_texts_that_occur_twice_are_told_apart_in_a_large_corpus(spark):
     assert min(a_token(r) for r in got if r.doc_id >= 2000) > max(a_token(r) for r in got if r.doc_id < 2000) + 0.5
 
 
+def test_buckets_score_as_the_whole_tree_does(spark, odd_rows, monkeypatch):
+    """No part of the tree passes through the driver, and hot words and pairs, dealt to several buckets, change no score."""
+    rng = random.Random(43)
+    rows = [r for r in odd_rows if r[0] is not None] + [(300 + k, "alpha beta gamma " * rng.randrange(0, 6) + prose(rng, 40)) for k in range(200)]
+    rows = [(k, t) for k, (_, t) in enumerate(rows)]
+    marked = F.col("doc_id") % 5 != 0
+    asked = suffix_tree_lm.Model.tree
+    for hot in (1 << 20, 150):
+        monkeypatch.setattr(suffix_tree_lm, "HOT", hot)
+        monkeypatch.setattr(suffix_tree_lm, "SPAN", 7)
+        monkeypatch.setattr(suffix_tree_lm.Model, "tree", asked)
+        df = frame(spark, rows).repartition(3)
+        model = suffix_tree_lm.trained(df.where(marked))
+        tree = model.tree(0)
+        plan, told = suffix_tree_lm.hot_of(df.where(marked).select("text"), model.words)
+        assert (len(plan.words) > 5 and len(plan.pairs) > 0 and told.count() > 0) == (hot == 150)
+        monkeypatch.setattr(suffix_tree_lm.Model, "tree", None)
+        got = {r.doc_id: r for r in suffix_tree_lm.scored(df, marked).collect()}
+        assert len(got) == len(rows)
+        for i, t in rows:
+            raw = (t or "").encode()
+            ids = model.words.sequences(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))[0]
+            p = np.log10(tree.probabilities(ids)).sum() + (ids < 0).sum() * math.log10(1 / (model.words.total + model.words.distinct + 1))
+            assert abs(p - got[i].score) < 1e-6, (hot, i)
+
+
 def test_frequent_pairs_are_exact(spark, monkeypatch):
     rng = random.Random(13)
     texts = [" ".join(rng.choice("abcdefgh") for _ in range(rng.randrange(1, 60))) for _ in range(400)]
