@@ -115,6 +115,38 @@ def test_a_query_is_taken_apart_once_for_all_streams(monkeypatch):
     assert calls and len(calls) == len(set(calls))
 
 
+def test_many_streams_are_tested_together(monkeypatch):
+    """Behind the pilots no stream is asked by itself; answers and bindings tried are as if each were, in any order of the queries."""
+    import evq.stream
+    from evq.grow import children
+    from evq.plans.search import PILOTS, Problem
+
+    asked, plain = [], Stream.matches
+    monkeypatch.setattr(Stream, "matches", lambda s, q: asked.append(q) or plain(s, q))
+    for seed in range(12):
+        rng = random.Random(seed)
+        width = 1 + seed % 3
+        common = [tuple(rng.choice(["a", "b", None]) for _ in range(width)) for _ in range(3)]
+        streams = [[tuple(rng.choice(["a", "b", "c'", None]) for _ in range(width)) for _ in range(rng.randrange(6))] + (common if rng.random() < 0.98 else []) for _ in range(80)]
+        every = [()]
+        for _ in range(5):
+            for q in rng.sample(every, min(6, len(every))):
+                found = list(children(q, [["a", "b"]] * width, [2] * width, max_terms=4))
+                every += rng.sample(found, min(8, len(found)))
+        queries = sorted(set(every) - {()}, key=lambda q: rng.random())  # parents after their children too
+        problem, alone = Problem(streams, [["a", "b"]] * width, [2] * width, 4), [Stream(s) for s in streams]
+        for q in queries:
+            asked.clear()
+            got = problem.supported(q)
+            assert len(asked) <= PILOTS
+            assert got == all(plain(s, q) for s in alone)
+            assert sum(s.tested for s in problem.built) == sum(s.tested for s in alone)
+    # what is remembered has a bound, and nothing is wrong without it
+    monkeypatch.setattr(evq.stream, "REMEMBERED_TOGETHER", 10)
+    short = Problem(streams, [["a", "b"]] * width, [2] * width, 4)
+    assert [short.supported(q) for q in queries] == [all(plain(s, q) for s in alone) for q in queries]
+
+
 def test_sql_matching_makes_no_row_a_match(spark, monkeypatch):
     """A long stream of few values has about the cube of its events as matches of three terms; SQL keeps a row a binding."""
     rng = random.Random(31)
